@@ -17,6 +17,8 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
+#: Everything but ASCII letters and bytes of longer characters, for runs of letters.
+NOT_LETTER = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
 _BYTE_BASE, _WORD_BASE = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 _tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
@@ -49,13 +51,13 @@ class Words:
 
     __slots__ = ("buf", "end", "h", "ptr", "start")
 
-    def __init__(self, texts: list[bytes | None], lower: bool = False):
+    def __init__(self, texts: list[bytes | None], lower: bool = False, between: np.ndarray = _SPACE):
         sizes = np.fromiter((len(t) + 1 if t else 1 for t in texts), np.int64, len(texts))
         raw = b" " + b" ".join(t or b"" for t in texts) + b" "
         buf = np.frombuffer(raw, np.uint8)
         if lower:
             buf = _LOWER[buf]
-        space = _SPACE[buf]
+        space = between[buf]
         edge = np.flatnonzero(space[1:] != space[:-1]) + 1
         self.start, self.end = edge[::2], edge[1::2]
         power, inverse = _powers(_BYTE_BASE, len(buf))
@@ -75,6 +77,24 @@ class Words:
         return np.repeat(np.arange(len(self.ptr) - 1), np.diff(self.ptr))
 
 
+def hash_words(words: list[str]) -> np.ndarray:
+    """The hashes that Words gives to these words."""
+    return Words([w.encode() for w in words]).h if words else np.zeros(0, U)
+
+
+def isin(h: np.ndarray, known: np.ndarray) -> np.ndarray:
+    """Which of h are in the sorted array ``known``."""
+    if not len(known):
+        return np.zeros(len(h), bool)
+    return known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h
+
+
+def per_text(values: np.ndarray, ptr: np.ndarray) -> np.ndarray:
+    """Sums of values over each text's positions."""
+    total = np.concatenate(([0], np.cumsum(values)))
+    return total[ptr[1:]] - total[ptr[:-1]]
+
+
 def grams(h: np.ndarray, n: int, salt: int = 0) -> np.ndarray:
     """Hash of the n words from each position on; positions less than n words before the end of
     the array are left out, and the caller masks windows that cross from one text into the next."""
