@@ -104,3 +104,23 @@ def reply(requests: DataFrame, judge: Callable[[np.ndarray, np.ndarray, list, in
         return pack([(r, c, level, k.tobytes(), None if e is None else e.tobytes()) for c, (k, e) in zip(table["chunk"].to_pylist(), told, strict=True) if len(k)])
 
     return requests.groupBy("range").applyInArrow(of_range, ASK)
+
+
+def squeeze(keys: np.ndarray) -> bytes:
+    """Sorted distinct keys as a first value and the byte planes of the differences, which the
+    shuffle's own compression shrinks to little more than their entropy."""
+    if not len(keys):
+        return b""
+    gap = np.diff(keys)
+    wide = 8 if len(gap) and int(gap.max()) >> 32 else 4
+    planes = gap.astype(f"<u{wide}").view(np.uint8).reshape(-1, wide).T
+    return keys[:1].tobytes() + bytes([wide]) + np.ascontiguousarray(planes).tobytes()
+
+
+def expand(blob: bytes) -> np.ndarray:
+    if not blob:
+        return np.zeros(0, np.uint64)
+    wide = blob[8]
+    planes = np.frombuffer(blob, np.uint8, offset=9).reshape(wide, -1)
+    gap = np.ascontiguousarray(planes.T).view(f"<u{wide}").ravel().astype(np.uint64)
+    return np.cumsum(np.concatenate((np.frombuffer(blob, np.uint64, 1), gap)), dtype=np.uint64)

@@ -8,7 +8,7 @@ from relmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relmine.llm import bpe, folds, langid, matroska, substring, toxicity, url_filter
+from relmine.llm import bpe, folds, langid, matroska, ngram_join, substring, toxicity, url_filter
 
 RANKS = "byte_bpe_50k.tiktoken"
 RULES = [url_filter.Rule(*r) for r in (("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block"))]
@@ -28,6 +28,10 @@ def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"), RULES)
 
 
+def op5_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.similar(table(spark, sf_dir, "documents"), n=4, threshold=85)
+
+
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, pattern = _tokenizer_assets.path(RANKS), _tokenizer_assets.PATTERN
     return bpe.digests(bpe.encode(table(spark, sf_dir, "documents"), path, pattern), path, pattern)
@@ -51,6 +55,7 @@ def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op3_url_filter": op3_url_filter,
+    "op5_ngram_join": op5_ngram_join,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_language_id": op7_language_id,
     "op8_matroska": op8_matroska,
@@ -90,6 +95,24 @@ ORACLES: dict[str, str] = {
         bounds as (select host, n, score - 1.645 * sqrt(score * (1 - score) / (n + strength + 1)) as bound from scored)
         select page_id, host, path, rule, coalesce(said, case when bound > 0.5 then 'block' else 'allow' end) as verdict, n::bigint as n_labelled
         from named left join fits using (page_id) left join bounds using (host)""",
+    "op5_ngram_join": r"""
+        with recursive texts as (
+            select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as ws
+            from documents),
+        shingles as (
+            select distinct doc_id, array_to_string(ws[i:i + 3], ' ') as g
+            from (select doc_id, ws, unnest(range(1, greatest(len(ws) - 2, 2))) as i from texts where len(ws) > 0)),
+        sizes as (select doc_id, count(*) as n from shingles group by doc_id),
+        pairs as (
+            select a.doc_id as x, b.doc_id as y, count(*) as c from shingles a join shingles b using (g) where a.doc_id <> b.doc_id group by 1, 2),
+        links as (
+            select x, y from pairs join sizes a on a.doc_id = x join sizes b on b.doc_id = y where 100 * c >= 85 * (a.n + b.n - c)),
+        reach as (
+            select doc_id, doc_id as r from documents
+            union
+            select reach.doc_id, y from reach join links on r = x)
+        select doc_id, coalesce(any_value(n), 0)::bigint as n_shingles, min(r) as component_id
+        from reach left join sizes using (doc_id) group by doc_id""",
     "op9_substring_dedup": r"""
         with texts as (select doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as ws from documents),
         windows as (
