@@ -1,12 +1,63 @@
-"""From raw documents to token digests, as stages that each read what the last one wrote."""
+"""From raw documents to token digests, as stages that each read what the last one wrote.
+
+Every stage takes (spark, docs, sf_dir) and works on all of docs; all but the last return its columns.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from relmine import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from relmine.llm import bpe, decontam, ngram_join, pii, quality
+
+RANKS = "byte_bpe_50k.tiktoken"
+
+
+def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier, fitted to these documents, doesn't reject."""
+    return quality.score(docs, quality.fit(docs)).where("keep").select(*docs.columns)
+
+
+def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group linked by five-word shingles at 80 per cent, the document with the least id; of
+    rows that repeat an id, one; all rows without an id."""
+    found = ngram_join.similar(docs, n=5, threshold=80)
+    kept = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).union(docs.where(F.col("doc_id").isNull()))
+
+
+def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark passage."""
+    return decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def with_surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data replaced; n_chars, where docs has it, is that of the new text."""
+    new = pii.pseudonymise(docs)
+    if "n_chars" in docs.columns:
+        new = new.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
+    return new.select(*docs.columns)
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token count and digests of the ids and of the bytes they decode to."""
+    path, pattern = _tokenizer_assets.path(RANKS), _tokenizer_assets.PATTERN
+    return bpe.digests(bpe.encode(docs, path, pattern), path, pattern)
+
+
+STAGES = [
+    ("quality classifier", keep_good),
+    ("n-gram Jaccard join", keep_one_of_each),
+    ("benchmark decontamination", without_benchmark),
+    ("PII", with_surrogates),
+    ("byte-level BPE", tokens),
+]
+#: Scores, latent vectors and merges can't be told in SQL; tests hold the stages against plain versions.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in STAGES:
         docs = stage(spark, docs, sf_dir)

@@ -8,7 +8,7 @@ from relmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relmine.llm import bpe, folds, langid, matroska, ngram_join, substring, toxicity, url_filter
+from relmine.llm import bpe, decontam, folds, langid, matroska, ngram_join, pii, quality, substring, toxicity, url_filter
 
 RANKS = "byte_bpe_50k.tiktoken"
 RULES = [url_filter.Rule(*r) for r in (("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block"))]
@@ -24,10 +24,18 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, model).select("doc_id", out.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"), RULES)
 
 
+def op4_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pseudonymise(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_entities")
+
+
 def op5_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similar(table(spark, sf_dir, "documents"), n=4, threshold=85)
 
@@ -52,14 +60,22 @@ def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept"), 256).alias("kept_sha256"))
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs)).select("doc_id", "quality_score", "keep")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
+    "op2_decontamination": op2_decontamination,
     "op3_url_filter": op3_url_filter,
+    "op4_pii_surrogates": op4_pii_surrogates,
     "op5_ngram_join": op5_ngram_join,
     "op6_byte_bpe": op6_byte_bpe,
     "op7_language_id": op7_language_id,
     "op8_matroska": op8_matroska,
     "op9_substring_dedup": op9_substring_dedup,
+    "op10_quality": op10_quality,
 }
 
 _PRIOR = "(1 / least(greatest(case when b > 0 then (s - a) / b else 0 end, 1 / 1001.0::double), 0.5::double) - 1)"

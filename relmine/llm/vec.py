@@ -109,12 +109,13 @@ def byte_list(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:
     return column.cast(pa.binary()).to_pylist()
 
 
-def parts(texts: list[bytes | None], most: int = 1 << 21) -> Iterator[slice]:
-    """Slices of consecutive texts of about ``most`` bytes; a longer text is a slice of its own."""
+def parts(texts: list[bytes | None], most: int = 1 << 21, rows: int = 2000) -> Iterator[slice]:
+    """Slices of consecutive texts of about ``most`` bytes and at most ``rows`` texts; a longer text
+    ends its slice."""
     begin = size = 0
     for i, t in enumerate(texts):
         size += len(t or b"") + 1
-        if size >= most:
+        if size >= most or i + 1 - begin >= rows:
             yield slice(begin, i + 1)
             begin, size = i + 1, 0
     if begin < len(texts):
