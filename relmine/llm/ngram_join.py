@@ -12,9 +12,10 @@ documents link when ``100 * |both| >= threshold * |either|``, and components of
    for it: a class is dealt into parts by hash, a part with x prefix shingles yields C(x, k)
    combinations and only x - k + 1 towards the prefix.  The number of parts follows the set's size
    band, and sets near a band's edge index for both bands, so partners always agree on one.
-3. *Links.*  Equal sets are one class.  Documents under one index entry are compared with one pivot each
-   round, not with one another; what a link has joined needs no more comparing.  After a few rounds every
-   remaining pair of an entry that is still in different components is compared: no link is lost.
+3. *Links.*  Equal sets are one class.  Classes that share index entries form clusters; a cluster is dealt
+   into blocks, and each pair of blocks is compared in one task by exact matrix products, which sends on only
+   links that span components.  Clusters too large for that are compared under each index entry with one
+   pivot a round and then, where still apart, pair by pair.  No link between different sets is lost.
 
 Comparisons intersect the sets of 64-bit shingle hashes.  Sets of no shingles (null, empty, blank
 texts) link with nothing; rows with a null id get a null component.  Ids are expected to be unique; rows
@@ -34,6 +35,9 @@ from relmine.llm import components, exchange, vec
 
 #: Frequency classes from this document frequency on are indexed by so many shingles at once.
 CLASSES = ((64, 2), (4096, 3))
+#: Clusters up to this many classes are compared by blocks of so many sets or bytes.
+CLUSTER, BLOCK_SETS, BLOCK_BYTES = 1 << 15, 1024, 8 << 20
+#: Rounds with a pivot before all pairs that are left, in larger clusters.
 PIVOT_ROUNDS = 3
 _SCHEMA = "id long, n long, a long, b long, entries array<long>, keys binary"
 
@@ -177,14 +181,9 @@ def _linked(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
     return both.select("x", "y", "kx", "ky").mapInArrow(test, "x long, y long, linked boolean")
 
 
-def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id, n_shingles, component_id) for every row; threshold in percent, 50 to 100."""
-    if not 50 <= threshold <= 100:
-        raise ValueError("threshold must be from 50 to 100 percent")
-    exchange.ensure_checkpoint_dir(docs.sparkSession)
-    base = indexed_sets(docs.where(F.col(id_col).isNotNull()), n, threshold, lower, id_col, text).checkpoint()
-    classes = base.groupBy("n", "a", "b").agg(F.min("id").alias("node"))
-    held = base.where(F.size("entries") > 0).groupBy("n", "a", "b").agg(F.min("id").alias("node"), F.first("entries").alias("entries"), F.first("keys").alias("keys")).select("node", "n", "entries", "keys").checkpoint()
+def _links_by_pivots(held: DataFrame, threshold: int) -> DataFrame | None:
+    """Links (x, y) that span the components of very large clusters: under each index entry documents
+    are compared with one pivot a round; then every pair of an entry that is still apart."""
     entries = held.select("node", "n", F.explode("entries").alias("entry"))
     fits = F.least("n", "m") * 100 >= F.greatest("n", "m") * threshold
     links = labels = tried = None
@@ -214,6 +213,111 @@ def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True
         if turn == PIVOT_ROUNDS:
             break
         turn = turn + 1 if seen.n else PIVOT_ROUNDS
+    return links
+
+
+def _distinct_links(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, threshold: int) -> list[tuple[int, int]]:
+    """Links between the sets at ``left`` and those at ``right`` that span their components: exact
+    intersections, by products of 0/1 matrices over slices of the shingles that occur twice or more."""
+    rows = np.concatenate((left, right)) if left is not right else left
+    own = [sets[i] for i in rows]
+    size = np.array([len(x) for x in own])
+    both = np.zeros((len(left), len(right)), np.float32)
+    _, code, count = np.unique(np.concatenate(own), return_inverse=True, return_counts=True)
+    shared = count >= 2
+    column = np.cumsum(shared) - 1
+    of = np.repeat(np.arange(len(own)), size)
+    keep = shared[code]
+    of, col = of[keep], column[code[keep]]
+    order = np.argsort(col, kind="stable")
+    of, col = of[order], col[order]
+    for begin in range(0, int(shared.sum()), 4096):
+        at = slice(*np.searchsorted(col, (begin, begin + 4096)))
+        m = np.zeros((len(own), 4096), np.float32)
+        m[of[at], col[at] - begin] = 1
+        both += m[: len(left)] @ (m[len(left) :] if left is not right else m).T
+    n = size[: len(left)].astype(np.float64)
+    m = size[len(left) :].astype(np.float64) if left is not right else n
+    x, y = np.nonzero(100 * both.astype(np.float64) >= threshold * (n[:, None] + m[None, :] - both))
+    root = {}
+
+    def find(v: int) -> int:
+        while root.setdefault(v, v) != v:
+            root[v] = root[root[v]]
+            v = root[v]
+        return v
+
+    found = []
+    for a, b in zip(left[x].tolist(), right[y].tolist(), strict=True):
+        p, q = find(a), find(b)
+        if p != q:
+            root[max(p, q)] = min(p, q)
+            found.append((a, b))
+    return found
+
+
+def _links_by_blocks(placed: DataFrame, threshold: int) -> DataFrame:
+    """Links (x, y) that span the components of clusters.  placed: (cluster, blocks, bin, node, keys).
+
+    A cluster is dealt into blocks of bounded count and bytes; every pair of blocks is compared in one
+    task, which sends on at most as many links as it has documents.  Clusters of one block share bins."""
+    own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
+    spread = placed.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    spread = spread.select("bin", F.when(F.col("blocks") > 1, F.col("cluster")).otherwise(F.lit(-1)).alias("alone"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cluster", "node", "keys")
+
+    def compare(table: pa.Table) -> pa.Table:
+        cluster, node, block = (table[c].to_numpy() for c in ("cluster", "node", "own"))
+        sets = [np.frombuffer(x, np.uint64) for x in table["keys"].to_pylist()]
+        i, j = table["i"][0].as_py(), table["j"][0].as_py()
+        order = np.argsort(cluster, kind="stable")
+        links = []
+        for part in np.split(order, np.flatnonzero(np.diff(cluster[order])) + 1):
+            if i == j:
+                links += _distinct_links(sets, part, part, threshold) if len(part) > 1 else []
+            elif (block[part] == i).any() and (block[part] == j).any():
+                links += _distinct_links(sets, part[block[part] == i], part[block[part] == j], threshold)
+        x, y = (np.array([e[k] for e in links], np.int64) for k in (0, 1))
+        return pa.table({"x": node[x] if len(x) else pa.array([], pa.int64()), "y": node[y] if len(y) else pa.array([], pa.int64())})
+
+    return spread.groupBy("bin", "alone", "i", "j").applyInArrow(compare, "x long, y long")
+
+
+def _links(held: DataFrame, threshold: int) -> DataFrame | None:
+    """Links (x, y) between classes that span the components.
+
+    Classes that share an index entry, directly or through others, are a cluster; links lie inside clusters.
+    Clusters of up to CLUSTER classes are compared by blocks, larger ones entry by entry."""
+    entries = held.select("node", F.explode("entries").alias("entry"))
+    least = entries.groupBy("entry").agg(F.min("node").alias("first"), F.max("node").alias("last")).where("first < last").select("entry", "first")
+    stars = entries.join(least, "entry").where(F.col("node") != F.col("first")).select("first", "node").distinct()
+    clusters = components.connected(stars).withColumnRenamed("component", "cluster")
+    members = held.join(clusters, "node").checkpoint()
+    size = F.octet_length("keys").cast("long")
+    shape = members.groupBy("cluster").agg(F.count("*").alias("c"), F.sum(size).alias("bytes"))
+    blocks = F.greatest(F.ceil(F.col("c") / BLOCK_SETS), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
+    placed = members.join(shape.select("cluster", "c", blocks.alias("blocks")), "cluster")
+    told = shape.agg(F.sum("bytes").alias("bytes"), F.max("c").alias("most")).first()
+    if told.most is None:
+        return None
+    bins = max(1, -(-told.bytes // BLOCK_BYTES), min(members.sparkSession.sparkContext.defaultParallelism, told.bytes >> 18))
+    small = placed.where(F.col("c") <= CLUSTER).select("cluster", "blocks", F.pmod(F.xxhash64("cluster"), F.lit(bins)).alias("bin"), "node", "keys")
+    found = _links_by_blocks(small, threshold).checkpoint()
+    if told.most > CLUSTER:
+        large = _links_by_pivots(placed.where(F.col("c") > CLUSTER).select("node", "n", "entries", "keys").checkpoint(), threshold)
+        found = found if large is None else found.union(large)
+    return found
+
+
+def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """(id, n_shingles, component_id) for every row; threshold in percent, 50 to 100."""
+    if not 50 <= threshold <= 100:
+        raise ValueError("threshold must be from 50 to 100 percent")
+    exchange.ensure_checkpoint_dir(docs.sparkSession)
+    base = indexed_sets(docs.where(F.col(id_col).isNotNull()), n, threshold, lower, id_col, text).checkpoint()
+    classes = base.groupBy("n", "a", "b").agg(F.min("id").alias("node"))
+    held = base.where(F.size("entries") > 0).groupBy("n", "a", "b").agg(F.min("id").alias("node"), F.first("entries").alias("entries"), F.first("keys").alias("keys")).select("node", "n", "entries", "keys").checkpoint()
+    links = _links(held, threshold)
+    labels = None if links is None else components.connected(links)
     named = classes.withColumn("component", F.lit(None).cast("long")) if labels is None else classes.join(labels, "node", "left")
     named = named.select("n", "a", "b", F.coalesce("component", "node").alias("component"))
     found = base.select("id", "n", "a", "b").join(named, ["n", "a", "b"]).select(
