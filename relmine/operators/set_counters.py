@@ -89,7 +89,7 @@ def combos_udtf(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     spark = t.sparkSession
     spark.udtf.register("gather_combinations", GatherCombinations)
     t.createOrReplaceTempView("relmine_rows")
-    made = spark.sql(f"select items from gather_combinations(table(relmine_rows) partition by tid order by item, {int(k)})")
+    made = spark.sql(f"select items from gather_combinations(table(relmine_rows) partition by (tid) order by (item), {int(k)})")
     return made.join(small(cands.select("items")), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
 
 

@@ -74,9 +74,9 @@ def levels(name: str, pct: int, select: str) -> str:
 
 def all_sets(upto: int) -> str:
     """Rows (k, item1 .. item4, support) of all sizes up to ``upto``."""
-    parts = ["select 1 as k, item as item1, null as item2, null as item3, null as item4, support from f1"]
+    parts = ["select 1 as k, item as item1, null::varchar as item2, null::varchar as item3, null::varchar as item4, support from f1"]
     for k in range(2, upto + 1):
-        own = [f"i{j}" if j <= k else "null" for j in range(1, 5)]
+        own = [f"i{j}" if j <= k else "null::varchar" for j in range(1, 5)]
         parts.append(f"select {k}, {', '.join(own)}, support from f{k}")
     return " union all ".join(parts)
 
@@ -122,8 +122,8 @@ def seq(name: str, pct: int, window: int, min_gap: int, max_gap: int | None, sel
 
 SEQ2 = "select i1 as item1, 1::integer as eno1, i2 as item2, (1 + s1)::integer as eno2, support from f2"
 SEQ3 = "select i1 as item1, 1::integer as eno1, i2 as item2, (1 + s1)::integer as eno2, i3 as item3, (1 + s1 + s2)::integer as eno3, support from f3"
-_PAD = "null::varchar, null::integer"
+_PAD = "null::varchar, null::varchar"
 SEQ_WIDE = f"""
-    select item as item1, 1::integer as eno1, null::varchar as item2, null::integer as eno2, null::varchar as item3, null::integer as eno3, 1::integer as len, support from f1
-    union all select i1, 1, i2, 1 + s1, {_PAD}, 2, support from f2
-    union all select i1, 1, i2, 1 + s1, i3, 1 + s1 + s2, 3, support from f3"""
+    select item as item1, '1' as eno1, null::varchar as item2, null::varchar as eno2, null::varchar as item3, null::varchar as eno3, 1::integer as len, support from f1
+    union all select i1, '1', i2, (1 + s1)::varchar, {_PAD}, 2, support from f2
+    union all select i1, '1', i2, (1 + s1)::varchar, i3, (1 + s1 + s2)::varchar, 3, support from f3"""

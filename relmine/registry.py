@@ -177,7 +177,7 @@ def _rules(s: SparkSession, d: str, special: bool = False) -> DataFrame:
     found = _mined(s, d, "part", _P3, 3, "lists")
     r = rules.generate(found, x.n, 0.5, x.ancestors, special)
     book = F.broadcast(x.book.select("code", "item"))
-    keyed = r.select(F.xxhash64("antecedent", "consequent").alias("id"), "*")
+    keyed = r.select(F.xxhash64(F.size("antecedent"), "antecedent", "consequent").alias("id"), "*")
     for side in ("antecedent", "consequent"):
         own = keyed.select("id", F.explode(side).alias("code")).join(book, "code").groupBy("id").agg(F.array_join(F.array_sort(F.collect_list("item")), "|").alias(side))
         keyed = keyed.drop(side).join(own, "id")
@@ -246,7 +246,7 @@ for _n, _f in _SEQ_COUNTERS.items():
         _add(f"seq_f2{_tag}_{_n}", _second_seq, o.seq(*_w, o.SEQ2))
     if _n == "combos":
         continue
-    for _tag, _w in (("", _W7), ("_sliding", _W8)):
+    for _tag, _w in (("", _W7), ("_sliding", _W8)) if _n in ("cascade_early", "slists_native") else (("", _W7),):
         def _third_seq(s, d, f=_f, w=_w):
             x = _seq(s, d, w)
             return _pattern(above(f(x, x.c3, 3), "support", x.p.minsup), s, d, w, 3)
@@ -269,7 +269,7 @@ def _decoded(df: DataFrame, book: DataFrame, k: int) -> DataFrame:
     columns = df.columns
     for j in range(1, k + 1):
         own = F.broadcast(book.select(F.col("code").alias(f"item{j}"), F.col("item").alias("_n")))
-        df = df.join(own, f"item{j}", "left").drop(f"item{j}").withColumnRenamed("_n", f"item{j}")
+        df = df.join(own, f"item{j}", "left").drop(f"item{j}").withColumnRenamed("_n", f"item{j}").withColumn(f"eno{j}", F.col(f"eno{j}").cast("string"))
     return df.select(*columns)
 
 
@@ -325,12 +325,12 @@ _add("interval_pairs", _intervals, """select a.o_custkey, a.o_orderkey, b.o_orde
 
 def _next_event(s: SparkSession, d: str) -> DataFrame:
     own = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    rows = tables.read(s, d, "events").select("user_id", "event_id", "event_type", F.lead("event_id").over(own).alias("next_id"), F.lead("event_type").over(own).alias("next_type"))
+    rows = tables.read(s, d, "events").select("user_id", "event_id", "event_type", F.coalesce(F.lead("event_id").over(own), F.lit(-1)).alias("next_id"), F.lead("event_type").over(own).alias("next_type"))
     return rows.where("event_type = 'error'").drop("event_type")
 
 
 _add("asof_next_event", _next_event, """select user_id, event_id, next_id, next_type from (
-    select user_id, event_id, event_type, lead(event_id) over w as next_id, lead(event_type) over w as next_type from events window w as (partition by user_id order by ts, event_id)) where event_type = 'error'""")
+    select user_id, event_id, event_type, coalesce(lead(event_id) over w, -1) as next_id, lead(event_type) over w as next_type from events window w as (partition by user_id order by ts, event_id)) where event_type = 'error'""")
 _add("except_pairs", lambda s, d: _named(set_candidates.pairs(_level(s, d, _P2).f1).exceptAll(_level(s, d, _P2).c2), s, d, 2), o.levels("part", _P2, _PAIRS + " where (a.item, b.item) in (select (i1, i2) from kin)"))
 _add("intersect_items", lambda s, d: sets(s, d).t_named.select("item").intersect(taxonomy.leaves(sets(s, d).tax_named)), o.base("part", "select distinct item from t where item in (select child from tax) and item not in (select parent from tax)", False))
 _add("union_sources", lambda s, d: sets(s, d).t_named.select("tid", "item").union(sets(s, d, "geo").t_named.select("tid", "item")).groupBy(F.substring("item", 1, 1).alias("kind")).agg(F.count("*").alias("n"), F.count_distinct("item").alias("n_items")),

@@ -31,7 +31,7 @@ def window_support_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     ensure_checkpoint_dir(spark)
     path = f"{sf_dir}/events.parquet"
     table = spark.read.parquet(path)
-    stream = spark.readStream.schema(table.schema).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+    stream = spark.readStream.schema(table.schema).parquet(f"{sf_dir}/[e]vents.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
     root = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/stream-{uuid.uuid4().hex}"
     query = (
         window_support(stream).writeStream.outputMode("complete").trigger(availableNow=True).option("checkpointLocation", f"{root}/state")
