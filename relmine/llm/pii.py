@@ -24,8 +24,10 @@ import re
 from hashlib import sha256
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from relmine.llm.exchange import ensure_checkpoint_dir
 
@@ -296,11 +298,17 @@ def pseudonymise(docs: DataFrame, key: bytes = KEY, id_col: str = "doc_id", text
     if len(few) <= MOST_BROADCAST:
         shared = docs.sparkSession.sparkContext.broadcast({(r.kind, r.canon): r.surrogate for r in few})
 
-        @F.pandas_udf("struct<text:string,n:int>")
-        def changed(texts: pd.Series) -> pd.DataFrame:
-            return pd.DataFrame([rewrite(t, key, shared.value) for t in texts], columns=["text", "n"])
+        source = docs.select(*[F.col(c).cast("string").alias(c) if c == text else F.col(c) for c in kept])
+
+        def changed(batches):
+            for batch in batches:
+                for at in range(0, batch.num_rows, 128):
+                    part = batch.slice(at, 128)
+                    new = [rewrite(t, key, shared.value) for t in part[text].to_pylist()]
+                    columns = [pa.array([x[0] for x in new], part.schema.field(text).type) if c == text else part[c] for c in part.schema.names]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array([x[1] for x in new], pa.int32())], [*part.schema.names, "n_entities"])
 
-        rows = docs.withColumn("_new", changed(F.col(text).cast("string")))
+        return source.mapInArrow(changed, T.StructType([*source.schema.fields, T.StructField("n_entities", T.IntegerType())]))
     else:
         own = found.select(id_col, "kind", "canon").distinct().join(again, ["kind", "canon"])
         own = own.groupBy(id_col).agg(F.collect_list(F.struct("kind", "canon", "surrogate")).alias("_again"))

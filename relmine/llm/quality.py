@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from relmine.llm import folds, vec
 
@@ -211,13 +212,18 @@ def score(docs: DataFrame, model: Model, text: str = "text", threshold: float =
     """docs with quality_score and keep; columns of these names are replaced."""
     shared = docs.sparkSession.sparkContext.broadcast((model.weight, model.bias))
 
-    @F.pandas_udf("double")
-    def scored(text):
-        w, b = shared.value
-        texts = [None if t is None else t.encode() for t in text]
-        out = [1 / (1 + np.exp(-(hashed(texts[s]) @ w + b))) for s in vec.parts(texts)]
-        import pandas as pd
-
-        return pd.Series(np.concatenate([np.zeros(0), *out]).astype(float))
+    kept = docs.select(*[c for c in docs.columns if c not in ("quality_score", "keep")], F.col(text).cast("string").alias("_text"))
 
-    return docs.withColumn("quality_score", scored(F.col(text).cast("string"))).withColumn("keep", F.col("quality_score") >= threshold)
+    def scored(batches):
+        w, b = shared.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, 128):
+                part = batch.slice(at, 128)
+                texts = vec.byte_list(part["_text"])
+                out = np.concatenate([1 / (1 + np.exp(-(hashed(texts[s]) @ w + b))) for s in vec.parts(texts, 1 << 18)]).astype(np.float64)
+                columns = [part[c] for c in part.schema.names if c != "_text"]
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(out), pa.array(out >= threshold)], [c for c in part.schema.names if c != "_text"] + ["quality_score", "keep"])
+
+    plain = kept.drop("_text").schema
+    schema = T.StructType([*plain.fields, T.StructField("quality_score", T.DoubleType()), T.StructField("keep", T.BooleanType())])
+    return kept.mapInArrow(scored, schema)
