@@ -188,7 +188,7 @@ def patterns(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Dat
 def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int = MOST) -> Model:
     """Label model from all texts, scorer from at most ``most``."""
     found = sorted((bytes(r.pattern), r.n) for r in patterns(docs, id_col, text).collect())  # at most 2**11 rows
-    seen = np.array([np.frombuffer(k, np.int8) for k, _ in found], np.int8).reshape(len(found), -1)
+    seen = np.array([np.frombuffer(k, np.int8) for k, _ in found], np.int8).reshape(len(found), len(HEURISTICS))
     label = estimate(seen, np.array([n for _, n in found], float))
     sample = folds.bounded(docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id")).distinct(), most, "id")
 

@@ -224,6 +224,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", id_col: str =
                 yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), b["label"].slice(s.start, len(x)), b["part"].slice(s.start, len(x))], ["x", "label", "part"])
 
     found = rows.select("text", "label", part.cast("int").alias("part")).mapInArrow(dense, "x binary, label int, part int").limit(8 * most).collect()
+    if not found:
+        return Model(lexicon, None)
     found.sort(key=lambda r: (r.part, r.label, bytes(r.x)))
     x = np.array([np.frombuffer(r.x) for r in found]).reshape(len(found), -1)
     y, p = np.array([r.label for r in found], float), np.array([r.part for r in found])
