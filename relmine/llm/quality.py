@@ -175,7 +175,7 @@ def patterns(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Dat
 
     def count(batches):
         total: dict[bytes, int] = {}
-        for b in batches:
+        for b in vec.sliced(batches):
             texts = vec.byte_list(b["text"])
             for s in vec.parts(texts):
                 for row in votes(rates(texts[s])):
@@ -193,7 +193,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
     sample = folds.bounded(docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id")).distinct(), most, "id")
 
     def rows(batches):
-        for b in batches:
+        for b in vec.sliced(batches):
             texts = vec.byte_list(b["text"])
             for s in vec.parts(texts):
                 x, v = hashed(texts[s]).astype(np.float16), votes(rates(texts[s]))

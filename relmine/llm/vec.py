@@ -120,3 +120,10 @@ def parts(texts: list[bytes | None], most: int = 1 << 21, rows: int = 2000) -> I
             begin, size = i + 1, 0
     if begin < len(texts):
         yield slice(begin, len(texts))
+
+
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """The batches' rows in small batches, so that little of them is copied out of Arrow at a time."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
