@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from relmine.llm import exchange, vec
+
 CHUNK, OVERLAP = 1 << 16, 1 << 10
 _loaded: dict = {}
 
@@ -80,7 +82,9 @@ def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", tex
                 flat = np.concatenate([np.zeros(0, np.int32), *ids])
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(flat, pa.int32()))
                 yield pa.RecordBatch.from_arrays([part["id"], lists], ["id", "ids"])
+            vec.give_back()
 
+    exchange.bound_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text).cast("string").alias("text"))
     return rows.mapInArrow(run, "id long, ids array<int>").withColumnRenamed("id", id_col)
 

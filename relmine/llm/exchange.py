@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 CHUNK_BYTES = 5 << 20
+BATCH_ROWS = 1000
 ASK = "range int, chunk int, level int, keys binary, extra binary"
 
 
@@ -28,6 +29,13 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
     sc.setCheckpointDir(named or "/tmp/checkpoints")
 
 
+def bound_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
+    """At most so many rows in an Arrow batch of this session, so that executors hold few texts at once."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= rows:
+        spark.conf.set(name, str(rows))
+
+
 def chunk_count(docs: DataFrame, text: str = "text", chunk_bytes: int = CHUNK_BYTES) -> int:
     """Chunks of about chunk_bytes of text, less where that would leave cores idle; one aggregation
     over the table."""

@@ -44,6 +44,7 @@ _SCHEMA = "id long, n long, a long, b long, entries array<long>, keys binary"
 
 def shingle_sets(texts: list[bytes | None], n: int, lower: bool) -> tuple[np.ndarray, np.ndarray]:
     """Shingle hashes, sorted and distinct in each text, and where each text's begin."""
+    vec.give_back()
     keys, sizes = [], []
     for s in vec.parts(texts):
         w = vec.Words(texts[s], lower)
@@ -266,6 +267,7 @@ def _links_by_blocks(placed: DataFrame, threshold: int) -> DataFrame:
     spread = spread.select("bin", F.when(F.col("blocks") > 1, F.col("cluster")).otherwise(F.lit(-1)).alias("alone"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "cluster", "node", "keys")
 
     def compare(table: pa.Table) -> pa.Table:
+        vec.give_back()
         cluster, node, block = (table[c].to_numpy() for c in ("cluster", "node", "own"))
         sets = [np.frombuffer(x, np.uint64) for x in table["keys"].to_pylist()]
         i, j = table["i"][0].as_py(), table["j"][0].as_py()

@@ -29,7 +29,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relmine.llm.exchange import ensure_checkpoint_dir
+from relmine.llm import vec
+from relmine.llm.exchange import bound_batches, ensure_checkpoint_dir
 
 KEY = b"change this key"
 #: Entities drawn again are broadcast up to this many; beyond it they are joined.
@@ -291,6 +292,7 @@ def drawn_again(mentions: DataFrame, key: bytes = KEY) -> DataFrame:
 
 def pseudonymise(docs: DataFrame, key: bytes = KEY, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """docs with the text rewritten and n_entities, the number of mentions replaced."""
+    bound_batches(docs.sparkSession)
     found = entities(docs, id_col, text)
     again = drawn_again(found, key)
     few = again.limit(MOST_BROADCAST + 1).collect()
@@ -307,6 +309,7 @@ def pseudonymise(docs: DataFrame, key: bytes = KEY, id_col: str = "doc_id", text
                     new = [rewrite(t, key, shared.value) for t in part[text].to_pylist()]
                     columns = [pa.array([x[0] for x in new], part.schema.field(text).type) if c == text else part[c] for c in part.schema.names]
                     yield pa.RecordBatch.from_arrays([*columns, pa.array([x[1] for x in new], pa.int32())], [*part.schema.names, "n_entities"])
+                vec.give_back()
 
         return source.mapInArrow(changed, T.StructType([*source.schema.fields, T.StructField("n_entities", T.IntegerType())]))
     else:

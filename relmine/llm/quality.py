@@ -22,12 +22,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relmine.llm import folds, vec
+from relmine.llm import exchange, folds, vec
 
 MOST, DIMENSIONS = 8_000, 2048
 #: Frequent function words of four languages.
 FUNCTION_WORDS = "the of and to in a is that it for was on with as be by this are from or an der die und das von zu mit den im für ist auf ein eine nicht als auch le la les de des et un une que qui dans pour par sur au pas avec ne el los las en una del por con para se su al lo es".split()
 HEURISTICS = ("marks", "capitals", "repeats", "bars", "words", "function_words", "sentences", "word_length", "repeated_lines", "exclamations", "prose")
+#: Bytes of text looked at together.
+SLICE = 1 << 19
 #: A heuristic that looks for a defect fires on at most this share of good texts.
 FALSE_ALARM = 0.001
 
@@ -167,6 +169,7 @@ class Model:
 
 
 def _texts(docs: DataFrame, id_col: str, text: str) -> DataFrame:
+    exchange.bound_batches(docs.sparkSession)
     return docs.select(F.col(id_col).cast("long").alias("id"), F.col(text).cast("string").alias("text"))
 
 
@@ -177,7 +180,7 @@ def patterns(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Dat
         total: dict[bytes, int] = {}
         for b in vec.sliced(batches):
             texts = vec.byte_list(b["text"])
-            for s in vec.parts(texts):
+            for s in vec.parts(texts, SLICE):
                 for row in votes(rates(texts[s])):
                     total[row.tobytes()] = total.get(row.tobytes(), 0) + 1
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.binary()), pa.array(list(total.values()), pa.int64())], ["pattern", "n"])
@@ -195,7 +198,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
     def rows(batches):
         for b in vec.sliced(batches):
             texts = vec.byte_list(b["text"])
-            for s in vec.parts(texts):
+            for s in vec.parts(texts, SLICE):
                 x, v = hashed(texts[s]).astype(np.float16), votes(rates(texts[s]))
                 yield pa.RecordBatch.from_arrays([b["id"].slice(s.start, len(x)), pa.array([r.tobytes() for r in x], pa.binary()), pa.array([r.tobytes() for r in v], pa.binary())], ["id", "x", "v"])
 
@@ -210,6 +213,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
 
 def score(docs: DataFrame, model: Model, text: str = "text", threshold: float = 0.4) -> DataFrame:
     """docs with quality_score and keep; columns of these names are replaced."""
+    exchange.bound_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast((model.weight, model.bias))
 
     kept = docs.select(*[c for c in docs.columns if c not in ("quality_score", "keep")], F.col(text).cast("string").alias("_text"))
@@ -223,6 +227,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", threshold: float =
                 out = np.concatenate([1 / (1 + np.exp(-(hashed(texts[s]) @ w + b))) for s in vec.parts(texts, 1 << 18)]).astype(np.float64)
                 columns = [part[c] for c in part.schema.names if c != "_text"]
                 yield pa.RecordBatch.from_arrays([*columns, pa.array(out), pa.array(out >= threshold)], [c for c in part.schema.names if c != "_text"] + ["quality_score", "keep"])
+            vec.give_back()
 
     plain = kept.drop("_text").schema
     schema = T.StructType([*plain.fields, T.StructField("quality_score", T.DoubleType()), T.StructField("keep", T.BooleanType())])

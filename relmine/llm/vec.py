@@ -7,6 +7,7 @@ of the list, plus ``ptr`` with the first word of each text, so no Python loop ru
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,6 +22,7 @@ _LOWER[65:91] += 32
 NOT_LETTER = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
 _BYTE_BASE, _WORD_BASE = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 _tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
 def _powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,6 +107,13 @@ def grams(h: np.ndarray, n: int, salt: int = 0) -> np.ndarray:
     return mix((total[n:] - total[:-n]) * inverse[: len(h) - n + 1] + U(n))
 
 
+def give_back() -> None:
+    """Return freed memory to the system: a worker lives on between tasks, and so does what it keeps."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
 def byte_list(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:
     return column.cast(pa.binary()).to_pylist()
 
@@ -127,3 +136,4 @@ def sliced(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.Re
     for b in batches:
         for at in range(0, b.num_rows, rows):
             yield b.slice(at, rows)
+        give_back()
