@@ -130,13 +130,14 @@ _BANDS = np.array([0.005, 0.02, 0.05, 0.1, 0.2, 0.4, 0.8])
 
 def hashed(texts: list[bytes | None]) -> np.ndarray:
     """Unit rows of hashed features."""
-    raw = np.frombuffer(b"\n".join(t or b"" for t in texts) + b"\n\n\n", np.uint8)
+    raw = np.frombuffer(b"".join((t or b"") + b"\n\n\n" for t in texts), np.uint8)
     x = _SHAPE[raw]
     three = ((x[:-2] * np.uint32(0x9E3779B1) ^ x[1:-1]) * np.uint32(0x85EBCA77) ^ x[2:]) * np.uint32(0xC2B2AE3D)
     key = (three >> np.uint32(32 - 11)).astype(np.int64)
-    sizes = np.array([len(t or b"") + 1 for t in texts])
+    sizes = np.array([len(t or b"") + 1 for t in texts], np.int64)
+    own = np.repeat(np.tile([True, False], len(texts)), np.stack([sizes, np.full(len(texts), 2)], 1).ravel())[: len(key)]  # no three bytes of two texts
     of = np.repeat(np.arange(len(texts)), sizes)
-    out = np.bincount(of * DIMENSIONS + key[: len(of)], minlength=len(texts) * DIMENSIONS).reshape(len(texts), DIMENSIONS).astype(np.float32)
+    out = np.bincount(of * DIMENSIONS + key[own], minlength=len(texts) * DIMENSIONS).reshape(len(texts), DIMENSIONS).astype(np.float32)
     out = np.sqrt(out / sizes[:, None])
     r = rates(texts)
     band = np.searchsorted(_BANDS, r[:, 1:])
@@ -224,7 +225,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", threshold: float =
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
                 texts = vec.byte_list(part["_text"])
-                out = np.concatenate([1 / (1 + np.exp(-(hashed(texts[s]) @ w + b))) for s in vec.parts(texts, 1 << 18)]).astype(np.float64)
+                out = np.concatenate([1 / (1 + np.exp(-((hashed(texts[s]) * w).sum(1) + b))) for s in vec.parts(texts, 1 << 18)]).astype(np.float64)
                 columns = [part[c] for c in part.schema.names if c != "_text"]
                 yield pa.RecordBatch.from_arrays([*columns, pa.array(out), pa.array(out >= threshold)], [c for c in part.schema.names if c != "_text"] + ["quality_score", "keep"])
             vec.give_back()

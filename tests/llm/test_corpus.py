@@ -242,6 +242,12 @@ def test_quality_keeps_prose(spark):
     assert quality.score(docs.limit(0), quality.fit(docs.limit(0))).count() == 0
 
 
+def test_a_text_scores_the_same_beside_any_other():
+    texts = [prose(30).encode(), None, b"", BASE.encode(), b"x", BASE.encode()]
+    alone = np.concatenate([quality.hashed([t]) for t in texts])
+    assert (quality.hashed(texts) == alone).all() and (quality.hashed(texts[::-1]) == alone[::-1]).all()
+
+
 def test_words_are_split_at_ascii_space_only():
     w = vec.Words([b"a\xc2\xa0b c\x0bd", None])
     assert [bytes(w.buf[a:b]) for a, b in zip(w.start, w.end, strict=True)] == [b"a\xc2\xa0b", b"c", b"d"] and w.ptr.tolist() == [0, 3, 3]
