@@ -198,6 +198,17 @@ def test_benchmark_passages_are_found(spark):
     assert decontam.matches(docs, bench.limit(0)).count() == 0
 
 
+def test_a_passage_that_many_copies_hold_is_found_everywhere(spark):
+    rare = [f"u{i}" for i in range(4000)]
+    item = prose(30)
+    hot = " ".join(r.choice(rare, 40)) + " " + item + " " + " ".join(r.choice(rare, 60))
+    rows = [(i, hot) for i in range(40)] + [(100 + i, " ".join(r.choice(rare, 120))) for i in range(80)]
+    rows += [(300 + i, " ".join(r.choice(rare, 50 * i)) + " " + item + " " + " ".join(r.choice(rare, 100))) for i in range(3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = {x.doc_id for x in decontam.matches(docs, spark.createDataFrame([(1, item)], "item_id long, text string")).collect()}
+    assert found == {*range(40), 300, 301, 302}
+
+
 def test_toxic_and_clean(spark):
     toxic = [(i, prose(30) + " you blorf idiot " + prose(5)) for i in range(150)]
     clean = [(1000 + i, prose(40)) for i in range(300)]
