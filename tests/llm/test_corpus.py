@@ -209,6 +209,37 @@ def test_a_passage_that_many_copies_hold_is_found_everywhere(spark):
     assert found == {*range(40), 300, 301, 302}
 
 
+def brute_holds(item, text):
+    """Whether the text holds the item by the documented checks (without an answer), at any of its passages."""
+    q, w = item.split(), text.split()
+    margin = 8 + max(0, len(q) - 32)
+    for p in range(0, len(w), 16):
+        near = w[max(0, p - margin) : p + 48 + margin]
+        if len(q) < 12:
+            hit = any(near[i : i + len(q)] == q for i in range(len(near) - len(q) + 1))
+        else:
+            hit = decontam.lcs(q, near) >= 0.6 * len(q) and len(set(q) & set(near)) >= 0.5 * len(set(q))
+        if hit:
+            return True
+    return False
+
+
+def test_items_of_all_lengths_and_paraphrases_are_found(spark):
+    rare, common = [f"u{i}" for i in range(4000)], [f"c{i}" for i in range(60)]
+    items = [(n, " ".join(r.choice(common, n))) for n in (*range(2, 13), 15, 16, 17, 18, 40, 60)]
+    rows = [(i, " ".join(r.choice(common, 150))) for i in range(60)]
+    for n, item in items:
+        around = lambda k: " ".join(r.choice(rare, k))
+        w = item.split()
+        rows.append((1000 + n, f"{around(90 + n)} {item} {around(60)}"))
+        rows.append((2000 + n, f"{around(90 + n)} {' '.join(x if j % 3 else 'changed' for j, x in enumerate(w))} {around(60)}"))
+    docs, bench = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    want = {(d, n) for d, t in rows for n, item in items if brute_holds(item, t)}
+    assert {(1000 + n, n) for n, _ in items} <= want and len([d for d, _ in want if d >= 2000]) > 4
+    got = {(x.doc_id, x.item_id) for x in decontam.matches(docs, bench).collect() if x.lcs >= 0.6}
+    assert got == want
+
+
 def test_toxic_and_clean(spark):
     toxic = [(i, prose(30) + " you blorf idiot " + prose(5)) for i in range(150)]
     clean = [(1000 + i, prose(40)) for i in range(300)]
