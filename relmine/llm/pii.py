@@ -22,6 +22,7 @@ from __future__ import annotations
 import hmac
 import re
 from hashlib import sha256
+from unicodedata import decimal
 
 import pandas as pd
 import pyarrow as pa
@@ -55,7 +56,9 @@ TITLES = {"Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Herr": "m", "Frau": "f
 INTRODUCTIONS = ("my name is", "My name is", "mein Name ist", "Mein Name ist", "je m'appelle", "Je m'appelle", "me llamo", "Me llamo")
 _GENDER = {n: (g, s) for (g, s), names in GIVEN.items() for n in names}
 _WORD = r"[^\W\d_]+(?:['’-][^\W\d_]+)*"
-_HINT = re.compile(r"[@0-9]")
+# Texts without these can't match _PATTERNS: a digit of any script, an at sign, or the start of a secret.
+_HINT = re.compile(r"[@\d]|[a-f]{32}|[A-F]{32}|(?:sk|pk|ghp|xox[bp]|AKIA)[-_]?[A-Za-z_-]{16}|(?i:token|secret|passw|api[_-]?key)")
+_WHOLE = re.compile(r"\w+")
 _NAME_HINTS = tuple(f"{t}{end}" for t in TITLES for end in (". ", " ")) + INTRODUCTIONS
 _PATTERNS = re.compile(
     r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?\.)+[A-Za-z]{2,})"
@@ -85,7 +88,7 @@ def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
             if kind != "iban" or _mod97(text[a:b]) == 1:
                 found.append((a, b, kind, text[a:b], ""))
     known = any(h in text for h in _NAME_HINTS)
-    if known or not _GENDER.keys().isdisjoint(text.split()):
+    if known or not _GENDER.keys().isdisjoint(_WHOLE.findall(text)):
         for p in (_TITLED, _SAID, _FULL):
             for m in p.finditer(text):
                 words = m["name"].split(" ")
@@ -103,14 +106,27 @@ def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
     return out
 
 
+def _ascii(text: str) -> str:
+    """With the digits of other scripts as 0 to 9."""
+    return text if text.isascii() else "".join(str(decimal(c)) if c.isdecimal() else c for c in text)
+
+
+def _digits_of(surface: str, text: str) -> str:
+    """The text with digits of the script that the surface has."""
+    zero = next((ord(c) - decimal(c) for c in surface if c.isdecimal()), 48)
+    return text if zero == 48 else "".join(chr(zero + int(c)) if c in _CLASSES[0] else c for c in text)
+
+
 def canonical(kind: str, surface: str, gender: str = "") -> str:
     """Equal for mentions of one entity: case of addresses and separators of numbers don't count."""
     if kind == "email":
         return surface.lower()
     if kind in ("card", "ssn", "iban"):
-        return re.sub(r"[ -]", "", surface)
+        return re.sub(r"[ -]", "", _ascii(surface))
     if kind == "phone":
-        return re.sub(r"[^\d+]", "", surface)
+        return re.sub(r"[^\d+]", "", _ascii(surface))
+    if kind == "ip":
+        return _ascii(surface)
     return f"{gender}:{surface}" if kind == "name" else surface
 
 
@@ -236,9 +252,9 @@ def dressed(kind: str, surface: str, canon: str) -> str:
     if kind == "email" and surface != surface.lower():
         return "".join(c.upper() if s.isupper() else c for c, s in zip(canon, surface, strict=True))
     if kind in ("card", "ssn", "iban", "phone"):
-        rest = iter(canon)
+        rest = iter(_digits_of(surface, canon))
         return "".join(c if c in " -().+/" and not (c == "+" and next(rest) is None) else next(rest) for c in surface)
-    return canon
+    return _digits_of(surface, canon) if kind == "ip" else canon
 
 
 def rewrite(text: str | None, key: bytes = KEY, again: dict[tuple[str, str], str] | None = None) -> tuple[str | None, int]:

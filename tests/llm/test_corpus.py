@@ -172,6 +172,15 @@ def test_surrogates():
     assert len({pii.permuted(f"{i:03d}", "0123456789", b"k", "t") for i in range(1000)}) == 1000
 
 
+@pytest.mark.parametrize("entity", ["(Maria Schmidt)", '"John Weber"', "contact:Anna Koch", "password: correct-horse-battery", "my key sk-abcdefghijklmnopqrst", "cafe" * 8, "FACE" * 8, "+٤٤ (٢٠) ٧٩٤٦ ٠٩٥٨", "٤١١١ ١١١١ ١١١١ ١١١١", "١٠.١.٢.٣"])
+def test_entities_are_found_whatever_else_the_text_holds(entity):
+    alone, beside = pii.find(entity), pii.find("Mr. X, 7 @ " + entity)
+    assert alone and [(e[2], e[3]) for e in alone] == [(e[2], e[3]) for e in beside[-len(alone) :]]
+    new, n = pii.rewrite(entity)
+    assert n == len(alone) and all(e[3] not in new for e in alone)
+    assert entity.isascii() or not any(c.isascii() and c.isdecimal() for c in new)
+
+
 def test_surrogates_stay_apart(spark):
     names = [f"{a} {b}" for a in pii.GIVEN["f", "latin"][:12] for b in pii.FAMILY["latin"][:12]]
     rows = [(i, f"Mrs. {n} came.") for i, n in enumerate(names)] + [(900, None), (901, ""), (902, "nothing here")]
