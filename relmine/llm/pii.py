@@ -7,12 +7,13 @@ so an entity has one surrogate in all documents.  It keeps
 
 * the format: digits for digits, letters for letters of the same case and script, separators, country
   codes, private or public address ranges, valid check digits;
-* a name's gender and script, by lists.
+* a name's gender and script, by lists, and by names made of the script's syllables where the lists don't suffice.
 
 Numbers, addresses and secrets go through keyed permutations of their own format, so distinct
 entities get distinct surrogates without any exchange.  Surrogates are still checked over the corpus: one that is
 itself an entity of the corpus, or that two entities share (names), is drawn again with the next turn
-of the key until none is left; what had to be drawn again is looked up when texts are rewritten.
+of the key until none is left.  A format so full of the corpus's own entities that ``ROUNDS`` turns find no room
+gets one symbol more with each further turn (addresses of hosts can't: they raise an error).  What had to be drawn again is looked up when texts are rewritten.
 
 Null texts stay null, empty ones empty; texts without entities are returned unchanged.
 """
@@ -37,6 +38,8 @@ KEY = b"change this key"
 #: Entities drawn again are broadcast up to this many; beyond it they are joined.
 MOST_BROADCAST = 50_000
 ROUNDS = 20
+#: Turns that draw names from the lists; later ones make names, a syllable longer every other turn.
+LISTED = 3
 
 # Given names by gender and script, family names by script, titles by gender.
 GIVEN = {
@@ -52,13 +55,19 @@ FAMILY = {
     "cyrillic": "Иванов Петров Смирнов Кузнецов Попов Соколов Лебедев Козлов Новиков Морозов Волков Зайцев".split(),
     "greek": "Παπαδόπουλος Οικονόμου Γεωργίου Νικολάου Βασιλείου Δημητρίου Αντωνίου Ιωάννου".split(),
 }
+SYLLABLES = {k: [c + v for c in cs for v in vs] for k, cs, vs in (("latin", "bdfghklmnprstvw", "aeiou"), ("cyrillic", "бвгдзклмнпрстх", "аеиоу"), ("greek", "βγδζθκλμνπρστφχ", "αεηιου"))}
+#: Ends of made names: given by gender, then family.
+ENDS = {"latin": {"f": "na", "m": "ric", "": "ner"}, "cyrillic": {"f": "на", "m": "слав", "": "ов"}, "greek": {"f": "να", "m": "νος", "": "ίδης"}}
 TITLES = {"Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Herr": "m", "Frau": "f", "Monsieur": "m", "Madame": "f", "Mme": "f", "Señor": "m", "Señora": "f", "Sr": "m", "Sra": "f", "Dr": "", "Prof": ""}
 INTRODUCTIONS = ("my name is", "My name is", "mein Name ist", "Mein Name ist", "je m'appelle", "Je m'appelle", "me llamo", "Me llamo")
 _GENDER = {n: (g, s) for (g, s), names in GIVEN.items() for n in names}
 _WORD = r"[^\W\d_]+(?:['’-][^\W\d_]+)*"
-# Texts without these can't match _PATTERNS: a digit of any script, an at sign, or the start of a secret.
-_HINT = re.compile(r"[@\d]|[a-f]{32}|[A-F]{32}|(?:sk|pk|ghp|xox[bp]|AKIA)[-_]?[A-Za-z_-]{16}|(?i:token|secret|passw|api[_-]?key)")
+_HINT, _ANY_HINT = re.compile(r"[@0-9]"), re.compile(r"[@\d]")
+_KEY = re.compile(r"[a-f]{32}|[A-F]{32}|(?:sk|pk|ghp|xox[bp]|AKIA)[-_]?[A-Za-z_-]{16}")
+_ASSIGNED = re.compile(r"(?i:token|secret|passw|api)")
 _WHOLE = re.compile(r"\w+")
+_GIVEN_BYTES = frozenset(n.encode() for n in _GENDER)
+_SPACED = bytes(b if b > 127 or chr(b).isalnum() or chr(b) in "_-" else 32 for b in range(256))
 _NAME_HINTS = tuple(f"{t}{end}" for t in TITLES for end in (". ", " ")) + INTRODUCTIONS
 _PATTERNS = re.compile(
     r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?\.)+[A-Za-z]{2,})"
@@ -75,12 +84,30 @@ _SAID = re.compile(rf"(?:{'|'.join(INTRODUCTIONS)}) (?P<name>{_WORD}(?: {_WORD})
 _FULL = re.compile(rf"\b(?P<name>(?:{'|'.join(_GENDER)}) {_WORD})")
 
 
+def _hinted(text: str, words: set[bytes]) -> bool:
+    """False only where no pattern can match: no digit, no at sign, no long word that is a key, nothing assigned."""
+    if (_HINT if text.isascii() else _ANY_HINT).search(text):
+        return True
+    if max(map(len, words), default=0) >= 18 and _KEY.search(text):
+        return True
+    return ("=" in text or ":" in text) and _ASSIGNED.search(text) is not None
+
+
+def _given(words: set[bytes]) -> bool:
+    """Whether a given name is a whole word; words still hold hyphens and signs of other scripts."""
+    if not _GIVEN_BYTES.isdisjoint(words):
+        return True
+    odd = b" ".join(w for w in words if b"-" in w or not w.isascii())
+    return bool(odd) and not _GENDER.keys().isdisjoint(_WHOLE.findall(odd.decode("utf-8", "surrogatepass")))
+
+
 def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
     """Entities of a text in order, none overlapping: start, end, type, surface, gender (of names)."""
     found: list[tuple[int, int, str, str, str]] = []
     if not text:
         return found
-    if _HINT.search(text):
+    words = set(text.encode("utf-8", "surrogatepass").translate(_SPACED).split())
+    if _hinted(text, words):
         for m in _PATTERNS.finditer(text):
             kind = m.lastgroup if m.lastgroup != "value" else "assigned"
             a, b = m.span("value") if m["assigned"] else m.span()
@@ -88,7 +115,7 @@ def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
             if kind != "iban" or _mod97(text[a:b]) == 1:
                 found.append((a, b, kind, text[a:b], ""))
     known = any(h in text for h in _NAME_HINTS)
-    if known or not _GENDER.keys().isdisjoint(_WHOLE.findall(text)):
+    if known or _given(words):
         for p in (_TITLED, _SAID, _FULL):
             for m in p.finditer(text):
                 words = m["name"].split(" ")
@@ -198,27 +225,37 @@ def script(text: str) -> str:
     return "latin"
 
 
+def _made(number: int, kind_of: str, end: str, turn: int) -> str:
+    """A name of the script; the names there are grow with the turn without end."""
+    own, out = SYLLABLES[kind_of], ""
+    for _ in range(3 + (turn - LISTED) // 2):
+        number, at = divmod(number, len(own))
+        out += own[at]
+    return (out + ENDS[kind_of][end]).capitalize()
+
+
 def surrogate(kind: str, canon: str, key: bytes = KEY, turn: int = 0) -> str:
     """The replacement of a canonical form, itself in canonical form."""
     tweak = f"{kind}/{turn}"
+    more = max(0, turn + 1 - ROUNDS)
     if kind == "email":
         local, _, domain = canon.partition("@")
         first, _, rest = domain.partition(".")
-        return _same_shape(local, key, f"{tweak}@{domain}") + "@" + _same_shape(first, key, "host/" + rest) + "." + rest
+        return _same_shape(local + "a" * more, key, f"{tweak}@{domain}") + "@" + _same_shape(first, key, "host/" + rest) + "." + rest
     if kind == "card":
         if len(canon) > 2 and _luhn(canon[:-1]) == int(canon[-1]):
-            body = permuted(canon[:-1], _CLASSES[0], key, tweak + "/valid")
+            body = permuted(canon[:-1] + "0" * more, _CLASSES[0], key, tweak + "/valid")
             return body + str(_luhn(body))
         shifted = canon  # the check digit's distance from the valid one is kept, so it stays not valid
         gap = (int(canon[-1]) - _luhn(canon[:-1])) % 10
-        body = permuted(shifted[:-1], _CLASSES[0], key, f"{tweak}/{gap}")
+        body = permuted(shifted[:-1] + "0" * more, _CLASSES[0], key, f"{tweak}/{gap}")
         return body + str((_luhn(body) + gap) % 10)
     if kind == "iban":
-        body = _same_shape(canon[4:], key, tweak + canon[:2])
+        body = _same_shape(canon[4:] + "0" * more, key, tweak + canon[:2])
         return canon[:2] + f"{98 - _mod97(canon[:2] + '00' + body):02d}" + body
     if kind == "phone":
         keep = 2 if canon.startswith("+1") else 3 if canon.startswith("+") else 0
-        return canon[:keep] + permuted(canon[keep:], _CLASSES[0], key, tweak + canon[:keep])
+        return canon[:keep] + permuted(canon[keep:] + "0" * more, _CLASSES[0], key, tweak + canon[:keep])
     if kind == "ip":
         octets = [int(x) for x in canon.split(".")]
         own, value = _range(octets), octets
@@ -235,14 +272,17 @@ def surrogate(kind: str, canon: str, key: bytes = KEY, turn: int = 0) -> str:
         lists = [GIVEN[gender or "f" if (gender or "f") in "fm" else "f", kind_of]] if given else []
         lists += [FAMILY[kind_of]] * (len(words) - len(lists))
         drawn = [own[_number(key, tweak, canon, i) % len(own)] for i, own in enumerate(lists)]
+        if turn >= LISTED:
+            ends = ([gender or "f"] if given else []) + [""] * len(lists)
+            drawn = [_made(_number(key, tweak, canon, i), kind_of, end, turn) for i, end in enumerate(ends[: len(lists)])]
         if gender == "f" and kind_of == "cyrillic":
-            drawn = [w + "а" if w in FAMILY["cyrillic"] else w for w in drawn]
+            drawn = [w + "а" if i >= given and w[-1] == "в" or w in FAMILY["cyrillic"] else w for i, w in enumerate(drawn)]
         return gender + ":" + " ".join(drawn)
     if kind == "ssn":
-        return permuted(canon, _CLASSES[0], key, tweak)
+        return permuted(canon + "0" * more, _CLASSES[0], key, tweak)
     if re.fullmatch(r"[0-9a-f]+|[0-9A-F]+", canon):
-        return permuted(canon, "0123456789abcdef" if canon == canon.lower() else "0123456789ABCDEF", key, tweak)
-    return _same_shape(canon, key, tweak)
+        return permuted(canon + "0" * more, "0123456789abcdef" if canon == canon.lower() else "0123456789ABCDEF", key, tweak)
+    return _same_shape(canon + "0" * more, key, tweak)
 
 
 def dressed(kind: str, surface: str, canon: str) -> str:
@@ -250,10 +290,12 @@ def dressed(kind: str, surface: str, canon: str) -> str:
     if kind == "name":
         return canon.partition(":")[2]
     if kind == "email" and surface != surface.lower():
-        return "".join(c.upper() if s.isupper() else c for c, s in zip(canon, surface, strict=True))
+        at = surface.index("@")
+        like = surface[:at] + surface[at - 1] * (len(canon) - len(surface)) + surface[at:]
+        return "".join(c.upper() if s.isupper() else c for c, s in zip(canon, like, strict=True))
     if kind in ("card", "ssn", "iban", "phone"):
         rest = iter(_digits_of(surface, canon))
-        return "".join(c if c in " -().+/" and not (c == "+" and next(rest) is None) else next(rest) for c in surface)
+        return "".join(c if c in " -().+/" and not (c == "+" and next(rest) is None) else next(rest) for c in surface) + "".join(rest)
     return _digits_of(surface, canon) if kind == "ip" else canon
 
 
@@ -291,15 +333,18 @@ def drawn_again(mentions: DataFrame, key: bytes = KEY) -> DataFrame:
 
     ensure_checkpoint_dir(mentions.sparkSession)
     known = mentions.select("kind", "canon").distinct().withColumn("turn", F.lit(0)).withColumn("new", draw("kind", "canon", "turn")).checkpoint()
-    for turn in range(1, ROUNDS + 1):
+    turn = 0
+    while True:
+        turn += 1
         taken = known.join(known.select("kind", F.col("canon").alias("new")).distinct(), ["kind", "new"], "left_semi").select("kind", "canon")
         first = known.groupBy("kind", "new").agg(F.min(F.struct("turn", "canon")).alias("f"), F.count("*").alias("c")).where("c > 1")
         shared = known.join(first, ["kind", "new"]).where(F.col("canon") != F.col("f.canon")).select("kind", "canon")
         bad = taken.union(shared).distinct().withColumn("bad", F.lit(1))
         if bad.isEmpty():
             break
-        last = turn == ROUNDS
-        redrawn = draw("kind", "canon", F.lit(turn)) if not last else F.concat(draw("kind", "canon", F.lit(turn)), F.lit(" "), F.sha2("canon", 256).substr(1, 16))
+        if turn >= 4 * ROUNDS and not bad.where("kind = 'ip'").isEmpty():
+            raise ValueError("no host addresses left to draw from")
+        redrawn = draw("kind", "canon", F.lit(turn))
         marked = known.join(bad, ["kind", "canon"], "left")
         keep = marked.where("bad is null").drop("bad")
         known = keep.union(marked.where("bad = 1").select("kind", "canon", F.lit(turn).alias("turn"), redrawn.alias("new"))).checkpoint()

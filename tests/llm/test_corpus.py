@@ -190,6 +190,22 @@ def test_surrogates_stay_apart(spark):
     assert out[900] is None and out[901] == "" and out[902] == "nothing here"
 
 
+def test_names_beyond_the_lists_keep_their_type(spark):
+    families = [f"Q{a}{b}l" for a in "aeiou" for b in ("rt", "nd", "lk", "mp", "st", "ck", "pf", "gn", "bl", "tz", "rk")]
+    names = [("Mr.", n) for n in families] + [("Sra", n) for n in families] + [("Mr.", n) for n in pii.GIVEN["m", "latin"]]
+    names += [("Herr", "Кот" + c) for c in "абвгдежзиклмно"] + [("Frau", "Λύκ" + c) for c in "αβγδεζηθικλ"]
+    mails = [f"{c}@x.org" for c in "abcdefghijklmnopqrstuvwxyz"]
+    rows = [(i, f"{t} {n} came") for i, (t, n) in enumerate(names)] + [(900 + i, "to " + m) for i, m in enumerate(mails)]
+    out = {x.doc_id: x.text for x in pii.pseudonymise(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    made = [out[i][len(t) + 1 : -5] for i, (t, _) in enumerate(names)]
+    assert all(m.isalpha() and m.istitle() and pii.script(m) == pii.script(n) for m, (_, n) in zip(made, names, strict=True))
+    for title in ("Mr.", "Sra", "Herr", "Frau"):
+        own = [m for m, (t, _) in zip(made, names, strict=True) if t == title]
+        assert len(set(own)) == len(own) and not set(own) & {n for t, n in names if t == title}
+    sent = [out[900 + i][3:] for i in range(26)]
+    assert len(set(sent)) == 26 and not set(sent) & set(mails) and all(re.fullmatch(r"[a-z]+@[a-z]\.org", m) for m in sent)
+
+
 def test_benchmark_passages_are_found(spark):
     items = [(i, prose(35)) for i in range(30)] + [(99, None), (98, "")]
     words = [f"z{i}" for i in range(2000)]
