@@ -164,6 +164,30 @@ for _n, _k, _pct, _upto, _c in (("all", "part", _P3, 4, "lists"), ("all_auto", "
     _add(f"sets_{_n}", _all(_k, _pct, _upto, _c), o.levels(_k, _pct, o.all_sets(_upto)))
 
 
+# The queries above stop at the sizes that their statements derive.  These go on until a level is empty.
+_ENDLESS = (1 << 31) - 1
+
+
+def _spelled(frequent: DataFrame, book: DataFrame) -> DataFrame:
+    """(k, pattern, support): items by '|'; those of a sequence by ',' inside an element and '|' between elements."""
+    key = ["items", "enos"] if "enos" in frequent.columns else ["items"]
+    long = frequent.select(*key, "support", F.posexplode("items").alias("place", "code")).join(F.broadcast(book.select("code", "item")), "code")
+    own = long.groupBy(*key, "support").agg(F.array_sort(F.collect_list(F.struct("place", "item"))).alias("own"))
+    between = lambda i: F.when(F.get("enos", i) == F.get("enos", i - 1), ",").otherwise("|") if len(key) > 1 else F.lit("|")
+    told = F.transform("own", lambda x, i: F.when(i == 0, x["item"]).otherwise(F.concat(between(i), x["item"])))
+    return own.select(F.size("items").alias("k"), F.array_join(told, "").alias("pattern"), "support")
+
+
+def _whole(name: str, pct: int, counter: str):
+    return lambda s, d: _spelled(_mined(s, d, name, pct, _ENDLESS, counter), sets(s, d, name).book)
+
+
+for _n, _k, _pct, _c in (("whole", "part", _P3, "lists"), ("whole_auto", "part", _P3, "auto"), ("whole_direct", "part", _P3, "direct"), ("whole_union", "part", _P3, "lists_union"), ("whole_shared", "part", _P3, "lists_shared"), ("whole_horizontal", "part", _P3, "horizontal"), ("whole_in_process", "part", _P3, "in_process"), ("whole_trie", "trie", 10, "lists"), ("whole_geo", "geo", 5, "lists")):
+    _add(f"sets_{_n}", _whole(_k, _pct, _c))
+for _n in ("cursor", "file_cache", "fpgrowth"):
+    _add(f"{_n}_whole", lambda s, d, n=_n: _spelled(getattr(baselines, n)(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup, _ENDLESS), sets(s, d).book))
+
+
 def _words2(s: SparkSession, d: str) -> DataFrame:
     x = _level(s, d, 30, "docs")
     return _named(x.f2, s, d, 2, "docs")
@@ -172,9 +196,9 @@ def _words2(s: SparkSession, d: str) -> DataFrame:
 _add("sets_f2_docs", _words2, o.levels("docs", 30, "select i1 as item1, i2 as item2, support from f2"))
 
 
-def _rules(s: SparkSession, d: str, special: bool = False) -> DataFrame:
+def _rules(s: SparkSession, d: str, special: bool = False, upto: int = 3) -> DataFrame:
     x = sets(s, d)
-    found = _mined(s, d, "part", _P3, 3, "lists")
+    found = _mined(s, d, "part", _P3, upto, "lists")
     r = rules.generate(found, x.n, 0.5, x.ancestors, special)
     book = F.broadcast(x.book.select("code", "item"))
     keyed = r.select(F.xxhash64(F.size("antecedent"), "antecedent", "consequent").alias("id"), "*")
@@ -205,6 +229,8 @@ def _rule_sql(select: str, more: str = "") -> str:
 
 _add("rules", _rules, _rule_sql("select * from good"))
 _add("rules_specialise", lambda s, d: _rules(s, d, True), _rule_sql("select * from good", _MORE))
+_add("rules_whole", lambda s, d: _rules(s, d, upto=_ENDLESS))
+_add("rules_specialise_whole", lambda s, d: _rules(s, d, True, _ENDLESS))
 _BY = "select len(string_split(antecedent, '|'))::integer as n_antecedent, len(string_split(consequent, '|'))::integer as n_consequent, count(*) as n_rules, max(n_both) as most_both from good group by 1, 2"
 _add("rules_by_level", lambda s, d: _rules(s, d).groupBy(F.size(F.split("antecedent", r"\|")).alias("n_antecedent"), F.size(F.split("consequent", r"\|")).alias("n_consequent")).agg(F.count("*").alias("n_rules"), F.max("n_both").alias("most_both")), _rule_sql(_BY))
 _add("fpgrowth_check", lambda s, d: names(baselines.fpgrowth(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup, 4).withColumn("k", F.size("items")), sets(s, d).book, 4), o.levels("part", _P3, o.all_sets(4)))
@@ -278,6 +304,19 @@ for _n, _w, _c in (("wide", _W7, "cascade_early"), ("events", _W11, "slists_nati
     _add(f"seq_{_n}", _mined_seq(_w, 3, _c), o.seq(*_w, o.SEQ_WIDE))
 _add("prefixspan_check", lambda s, d: _decoded(sequences.to_wide(baselines.prefix_span(seqs(s, d, "type").d, _seq(s, d, _FREE).p.minsup, 3), 3), seqs(s, d, "type").book, 3), o.seq(*_FREE, o.SEQ_WIDE))
 
+
+
+def _whole_seq(w: tuple, counter: str):
+    def run(s, d):
+        x = seqs(s, d, w[0])
+        return _spelled(miner_seq.mine_sequences(x.d, SeqParams(f"0.{w[1]:02d}", *w[2:], max_k=_ENDLESS), counter).frequent, x.book)
+    return run
+
+
+for _n, _w, _c in (("wide", _W7, "cascade_early"), ("events", _W11, "slists_native"), ("dialogue", _W12, "chain"), ("min_gap", _W10, "slists_native"), ("sliding", _W8, "slists_udf"), ("unconstrained", _FREE, "cascade_early")):
+    _add(f"seq_{_n}_whole", _whole_seq(_w, _c))
+_add("prefixspan_whole", lambda s, d: _spelled(baselines.prefix_span(seqs(s, d, "type").d, _seq(s, d, _FREE).p.minsup, _ENDLESS), seqs(s, d, "type").book))
+
 # --- surrounding operators ---------------------------------------------------------------------------
 
 
@@ -290,6 +329,7 @@ def _top(s: SparkSession, d: str) -> DataFrame:
 _add("top_patterns_per_k", _top, o.levels("part", _P3, f""", rows_ as ({o.all_sets(3)})
     select k, item1, item2, item3, support, place::integer as place from (
         select *, row_number() over (partition by k order by support desc, item1, item2 nulls first, item3 nulls first) as place from rows_) where place <= 5"""))
+_add("top_patterns_per_k_whole", lambda s, d: QUERIES["sets_whole"](s, d).withColumn("place", F.row_number().over(Window.partitionBy("k").orderBy(F.desc("support"), "pattern"))).where("place <= 5"))
 for _m in ("rollup", "cube"):
     def _by_level(s, d, m=_m):
         f2 = _named(_level(s, d, _P2).f2, s, d, 2).select(F.substring("item1", 1, 1).alias("l1"), F.substring("item2", 1, 1).alias("l2"), "support")
