@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,10 +13,14 @@ BROADCAST_ROWS = 2_000_000
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the shared folder the cluster names; name one only where none is set."""
+    """Use the shared folder the cluster names in spark.checkpoint.dir; name one only in a single process, as in tests."""
     sc = spark.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    if sc._jsc.sc().getCheckpointDir().isDefined():
+        return
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not (sc.master == "local" or sc.master.startswith("local[")):
+        raise ValueError("name a folder that all executors share in spark.checkpoint.dir")
+    sc.setCheckpointDir(named or os.path.join(tempfile.gettempdir(), "relmine-checkpoints"))
 
 
 def cut(df: DataFrame) -> DataFrame:
