@@ -4,7 +4,9 @@ The reader walks variable-length elements, descends into segments, clusters and
 takes apart laced blocks (fixed, xiph and EBML lacing) and gives one row per packet with its
 track, timestamp, byte range and flags, and the cue points.  Unknown sizes (all ones) reach to the
 end of the parent or, for clusters, to the next element of the segment's level.  A file that is
-null, empty or broken off yields the packets that are whole; nothing raises.
+null, empty, broken off or malformed yields the packets that are whole; nothing raises: reading ends at what is no
+element, blocks outside a cluster and tracks beyond 31 bits are left out, numbers of more than 8 bytes count
+as 0, timestamps are held to 64 bits, and parents are looked into 16 deep.  Rows that repeat an id are read each.
 """
 
 from __future__ import annotations
@@ -26,6 +28,9 @@ MUXER, WRITER, BLOCK_DURATION = 0x4D80, 0x5741, 0x9B
 _PARENTS = {EBML, SEGMENT, INFO, TRACKS, ENTRY, AUDIO, CLUSTER, GROUP, CUES, CUE, CUE_AT}
 _TOP = {INFO, TRACKS, CLUSTER, CUES, 0x114D9B74, 0x1254C367, 0x1043A770, 0x1941A469}
 NO_LACE, XIPH, FIXED, EBML_LACE = 0, 1, 2, 3
+#: Parents inside one another that are looked into.
+DEEPEST = 16
+_LEAST, _MOST = -(1 << 63), (1 << 63) - 1
 
 
 def number(data: bytes, at: int, keep_marker: bool = False) -> tuple[int, int] | None:
@@ -47,24 +52,32 @@ def elements(data: bytes, at: int = 0, end: int | None = None, depth: int = 0) -
     end = len(data) if end is None else end
     while at < end:
         name = number(data, at, True)
-        size = name and number(data, at + name[1])
+        size = name and name[1] <= 4 and number(data, at + name[1])
         if not size:
             return
         body = at + name[1] + size[1]
         stop = body + size[0] if size[0] >= 0 else end
         if size[0] < 0 and name[0] == CLUSTER:
-            stop = next((a for _, i, a, _, _ in elements(data, body, end, 99) if i in _TOP), end)
-        if depth == 99:
-            yield depth, name[0], at, body, min(stop, end)
-            if name[0] in _TOP:
-                return
-        else:
-            yield depth, name[0], at, body, min(stop, end)
-            if name[0] in _PARENTS:
-                yield from elements(data, body, min(stop, end), depth + 1)
+            stop = _next_top(data, body, end)
+        yield depth, name[0], at, body, min(stop, end)
+        if name[0] in _PARENTS and depth < DEEPEST:
+            yield from elements(data, body, min(stop, end), depth + 1)
         at = stop
 
 
+def _next_top(data: bytes, at: int, end: int) -> int:
+    """Where the next element of the segment's level begins, from inside a cluster of unknown size."""
+    while at < end:
+        name = number(data, at, True)
+        size = name and name[1] <= 4 and number(data, at + name[1])
+        if not size or size[0] < 0:
+            return at if size and name[0] in _TOP else end
+        if name[0] in _TOP:
+            return at
+        at += name[1] + size[1] + size[0]
+    return end
+
+
 def unlace(data: bytes, at: int, end: int, lacing: int) -> list[tuple[int, int]]:
     """Byte ranges of a block's frames; ``at`` is behind the block's header.  Broken lacing: none."""
     if lacing == NO_LACE:
@@ -107,12 +120,13 @@ def unlace(data: bytes, at: int, end: int, lacing: int) -> list[tuple[int, int]]
 def parse(data: bytes | None) -> dict:
     """Tracks, packets (track, timestamp in ns, start, end, key, lacing, cluster, block), cues and counts."""
     out = {"tracks": {}, "packets": [], "cues": [], "clusters": 0, "blocks": 0, "scale": 1_000_000}
-    base, cue, entry, segment = 0, {}, {}, 0
+    base, cue, entry, segment, place = 0, {}, {}, 0, None
     data = data or b""
-    value = lambda a, b: int.from_bytes(data[a:b], "big")
+    value = lambda a, b: int.from_bytes(data[a:b], "big") if b - a <= 8 else 0
+    within = lambda x: min(max(x, _LEAST), _MOST)
     for _, kind, at, body, end in elements(data):
         if kind == SEGMENT:
-            segment = body
+            segment, place = body, None
         elif kind == SCALE:
             out["scale"] = value(body, end)
         elif kind == ENTRY:
@@ -127,18 +141,18 @@ def parse(data: bytes | None) -> dict:
             entry["channels" if kind == CHANNELS else "bits"] = value(body, end)
         elif kind == CLUSTER:
             out["clusters"] += 1
-            place = at - segment
+            base, place = 0, at - segment
         elif kind == TIME:
             base = value(body, end)
         elif kind in (SIMPLE, BLOCK):
             track = number(data, body)
-            if not track or body + track[1] + 3 > end:
+            if place is None or not track or body + track[1] + 3 > end or not 0 <= track[0] < 1 << 31:
                 continue
             head = body + track[1]
             flags = data[head + 2]
             time = base + int.from_bytes(data[head : head + 2], "big", signed=True)
             for i, (a, b) in enumerate(unlace(data, head + 3, end, flags >> 1 & 3)):
-                out["packets"].append((track[0], time * out["scale"], a, b, bool(flags & 128), flags >> 1 & 3, place, out["blocks"], i))
+                out["packets"].append((track[0], within(time * out["scale"]), a, b, bool(flags & 128), flags >> 1 & 3, place, out["blocks"], i))
             out["blocks"] += 1
         elif kind == CUE:
             cue = {}
@@ -147,7 +161,7 @@ def parse(data: bytes | None) -> dict:
         elif kind == CUE_TRACK:
             cue["track"] = value(body, end)
         elif kind == CUE_CLUSTER:
-            out["cues"].append((cue.get("track", 0), cue.get("time", 0) * out["scale"], value(body, end)))
+            out["cues"].append((cue.get("track", 0), within(cue.get("time", 0) * out["scale"]), within(value(body, end))))
     return out
 
 
