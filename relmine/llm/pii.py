@@ -7,19 +7,24 @@ so an entity has one surrogate in all documents.  It keeps
 
 * the format: digits for digits, letters for letters of the same case and script, separators, country
   codes, private or public address ranges, valid check digits;
-* a name's gender and script, by lists, and by names made of the script's syllables where the lists don't suffice.
+* a name's script, and the gender of given names that are known.
 
-Numbers, addresses and secrets go through keyed permutations of their own format, so distinct
-entities get distinct surrogates without any exchange.  Surrogates are still checked over the corpus: one that is
+Names are replaced word by word (and by the parts of hyphened words), so "Mr. Smith", "Dr. Smith", "Ann Smith" and "SMITH"
+agree; so do a Russian name's two genders, and a phone number with and without its country code of 1.  A known given name moves
+on in a keyed cycle through its list, which maps no name to itself; all others are made of syllables of the script.
+Numbers, addresses and secrets go through keyed permutations of their own format.  Distinct entities so get distinct surrogates but for
+rare coincidences.  Surrogates are checked over the corpus as they are printed: one that is
 itself an entity of the corpus, or that two entities share (names), is drawn again with the next turn
-of the key until none is left.  A format so full of the corpus's own entities that ``ROUNDS`` turns find no room
+of the key, names a syllable longer with each second turn, until none is left.  A format so full of the corpus's own entities that ``ROUNDS`` turns find no room
 gets one symbol more with each further turn (addresses of hosts can't: they raise an error).  What had to be drawn again is looked up when texts are rewritten.
 
-Null texts stay null, empty ones empty; texts without entities are returned unchanged.
+Null texts stay null, empty ones empty; texts without entities are returned unchanged.  Rows that repeat an id, or have
+none, are rewritten each by its own text; an empty table gives an empty table; n_entities replaces a column of that name, all others stay.
 """
 
 from __future__ import annotations
 
+import functools
 import hmac
 import re
 from hashlib import sha256
@@ -31,17 +36,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relmine.llm import vec
+from relmine.llm import exchange, vec
 from relmine.llm.exchange import bound_batches, ensure_checkpoint_dir
 
 KEY = b"change this key"
 #: Entities drawn again are broadcast up to this many; beyond it they are joined.
 MOST_BROADCAST = 50_000
 ROUNDS = 20
-#: Turns that draw names from the lists; later ones make names, a syllable longer every other turn.
-LISTED = 3
 
-# Given names by gender and script, family names by script, titles by gender.
+# Given names by gender and script, ends of made names, syllables, titles.
 GIVEN = {
     ("f", "latin"): "Maria Anna Emma Laura Julia Sofia Clara Elena Marta Lucia Alice Camille Claire Louise Manon Sarah Emily Hannah Grace Olivia Ingrid Heike Sabine Monika Petra Carmen Pilar Isabel Beatriz Rosa Nora Helen Susan Karen Linda Nancy Betty Ruth Diane Joan".split(),
     ("m", "latin"): "James John Robert Michael David William Thomas Daniel Paul Mark Peter Hans Klaus Stefan Jürgen Wolfgang Pierre Jean Louis Henri Marcel Antoine Carlos Juan Miguel Pablo Diego Javier Luis Jorge Andrew Kevin Brian George Edward Ronald Kenneth Steven Frank Walter".split(),
@@ -50,17 +53,19 @@ GIVEN = {
     ("f", "greek"): "Μαρία Ελένη Αικατερίνη Σοφία Άννα Ειρήνη Δήμητρα Γεωργία".split(),
     ("m", "greek"): "Γιώργος Δημήτρης Νίκος Κώστας Γιάννης Πέτρος Παύλος Ανδρέας".split(),
 }
-FAMILY = {
-    "latin": "Smith Jones Taylor Brown Wilson Evans Walker Wright Hughes Green Carter Foster Hayes Müller Schmidt Weber Wagner Becker Hoffmann Koch Richter Wolf Dubois Moreau Laurent Lefebvre Girard Rousseau Fontaine García Fernández López Martínez Sánchez Romero Torres Navarro Molina Ortega Castro".split(),
-    "cyrillic": "Иванов Петров Смирнов Кузнецов Попов Соколов Лебедев Козлов Новиков Морозов Волков Зайцев".split(),
-    "greek": "Παπαδόπουλος Οικονόμου Γεωργίου Νικολάου Βασιλείου Δημητρίου Αντωνίου Ιωάννου".split(),
-}
 SYLLABLES = {k: [c + v for c in cs for v in vs] for k, cs, vs in (("latin", "bdfghklmnprstvw", "aeiou"), ("cyrillic", "бвгдзклмнпрстх", "аеиоу"), ("greek", "βγδζθκλμνπρστφχ", "αεηιου"))}
-#: Ends of made names: given by gender, then family.
-ENDS = {"latin": {"f": "na", "m": "ric", "": "ner"}, "cyrillic": {"f": "на", "m": "слав", "": "ов"}, "greek": {"f": "να", "m": "νος", "": "ίδης"}}
-TITLES = {"Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Herr": "m", "Frau": "f", "Monsieur": "m", "Madame": "f", "Mme": "f", "Señor": "m", "Señora": "f", "Sr": "m", "Sra": "f", "Dr": "", "Prof": ""}
+#: Ends of made names by script: given names by gender, and all others.
+ENDS = {
+    "latin": {"f": "na lia ra".split(), "m": "ric mir don".split(), "": "ner ler mann son berg wick ford ton vik dorf rell lund mar quist gard bach".split()},
+    "cyrillic": {"f": "на ля ра".split(), "m": "слав мир дан".split(), "": "ов ев ин".split()},
+    "greek": {"f": "να ρα λία".split(), "m": "νος μος ρης".split(), "": "ίδης άκης όπουλος".split()},
+}
+FEMININE = ("ова", "ева", "ёва", "ина", "ына")
+TITLES = "Mr Mrs Ms Miss Herr Frau Monsieur Madame Mme Señor Señora Sr Sra Dr Prof".split()
 INTRODUCTIONS = ("my name is", "My name is", "mein Name ist", "Mein Name ist", "je m'appelle", "Je m'appelle", "me llamo", "Me llamo")
 _GENDER = {n: (g, s) for (g, s), names in GIVEN.items() for n in names}
+_GIVEN = {n.lower(): at for n, at in _GENDER.items()}
+_PART = re.compile(r"[^\W\d_]+")
 _WORD = r"[^\W\d_]+(?:['’-][^\W\d_]+)*"
 _HINT, _ANY_HINT = re.compile(r"[@0-9]"), re.compile(r"[@\d]")
 _KEY = re.compile(r"[a-f]{32}|[A-F]{32}|(?:sk|pk|ghp|xox[bp]|AKIA)[-_]?[A-Za-z_-]{16}")
@@ -101,9 +106,9 @@ def _given(words: set[bytes]) -> bool:
     return bool(odd) and not _GENDER.keys().isdisjoint(_WHOLE.findall(odd.decode("utf-8", "surrogatepass")))
 
 
-def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
-    """Entities of a text in order, none overlapping: start, end, type, surface, gender (of names)."""
-    found: list[tuple[int, int, str, str, str]] = []
+def find(text: str | None) -> list[tuple[int, int, str, str]]:
+    """Entities of a text in order, none overlapping: start, end, type, surface."""
+    found: list[tuple[int, int, str, str]] = []
     if not text:
         return found
     words = set(text.encode("utf-8", "surrogatepass").translate(_SPACED).split())
@@ -113,7 +118,7 @@ def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
             a, b = m.span("value") if m["assigned"] else m.span()
             kind = "secret" if m["assigned"] else next(k for k in ("email", "iban", "secret", "ip", "phone", "ssn", "card") if m[k])
             if kind != "iban" or _mod97(text[a:b]) == 1:
-                found.append((a, b, kind, text[a:b], ""))
+                found.append((a, b, kind, text[a:b]))
     known = any(h in text for h in _NAME_HINTS)
     if known or _given(words):
         for p in (_TITLED, _SAID, _FULL):
@@ -123,10 +128,9 @@ def find(text: str | None) -> list[tuple[int, int, str, str, str]]:
                 if not kept or (p is _FULL and len(kept) < 2):
                     continue
                 a = m.start("name")
-                gender = TITLES.get(m["title"], "") if p is _TITLED else ""
-                found.append((a, a + len(" ".join(kept)), "name", " ".join(kept), gender or _GENDER.get(kept[0], ("", ""))[0]))
+                found.append((a, a + len(" ".join(kept)), "name", " ".join(kept)))
     found.sort(key=lambda e: (e[0], -e[1]))
-    out: list[tuple[int, int, str, str, str]] = []
+    out: list[tuple[int, int, str, str]] = []
     for e in found:
         if not out or e[0] >= out[-1][1]:
             out.append(e)
@@ -144,17 +148,28 @@ def _digits_of(surface: str, text: str) -> str:
     return text if zero == 48 else "".join(chr(zero + int(c)) if c in _CLASSES[0] else c for c in text)
 
 
-def canonical(kind: str, surface: str, gender: str = "") -> str:
-    """Equal for mentions of one entity: case of addresses and separators of numbers don't count."""
+def units(kind: str, surface: str) -> list[tuple[int, int]]:
+    """The spans of a mention that are replaced each by itself: a name's words and their parts, but for what stands before an apostrophe (O'Neil)."""
+    if kind != "name":
+        return [(0, len(surface))]
+    return [m.span() for m in _PART.finditer(surface) if m.end() - m.start() > 2 or surface[m.end() : m.end() + 1] not in ("'", "’")]
+
+
+def canonical(kind: str, surface: str) -> str:
+    """Equal for mentions of one entity: case of addresses and names and separators of numbers don't count."""
     if kind == "email":
         return surface.lower()
     if kind in ("card", "ssn", "iban"):
         return re.sub(r"[ -]", "", _ascii(surface))
     if kind == "phone":
-        return re.sub(r"[^\d+]", "", _ascii(surface))
+        digits = re.sub(r"[^\d+]", "", _ascii(surface))
+        return digits if digits.startswith("+") or len(digits) != 10 else "+1" + digits
     if kind == "ip":
         return _ascii(surface)
-    return f"{gender}:{surface}" if kind == "name" else surface
+    if kind == "name":
+        low = surface.lower()
+        return low[:-1] if low.endswith(FEMININE) and low not in _GIVEN else low
+    return surface
 
 
 def _number(key: bytes, *parts: object) -> int:
@@ -225,13 +240,20 @@ def script(text: str) -> str:
     return "latin"
 
 
-def _made(number: int, kind_of: str, end: str, turn: int) -> str:
+@functools.lru_cache(maxsize=64)
+def _next_given(key: bytes, gender: str, kind_of: str) -> dict[str, str]:
+    """The keyed cycle through a list of given names."""
+    own = sorted((n.lower() for n in GIVEN[gender, kind_of]), key=lambda n: _number(key, "given", n))
+    return dict(zip(own, own[1:] + own[:1], strict=True))
+
+
+def _made(number: int, kind_of: str, gender: str, turn: int) -> str:
     """A name of the script; the names there are grow with the turn without end."""
-    own, out = SYLLABLES[kind_of], ""
-    for _ in range(3 + (turn - LISTED) // 2):
+    own, ends, out = SYLLABLES[kind_of], ENDS[kind_of][gender], ""
+    for _ in range(3 + turn // 2):
         number, at = divmod(number, len(own))
         out += own[at]
-    return (out + ENDS[kind_of][end]).capitalize()
+    return out + ends[number % len(ends)]
 
 
 def surrogate(kind: str, canon: str, key: bytes = KEY, turn: int = 0) -> str:
@@ -265,19 +287,8 @@ def surrogate(kind: str, canon: str, key: bytes = KEY, turn: int = 0) -> str:
             if _range(value) == own:
                 return ".".join(map(str, value))
     if kind == "name":
-        gender, _, name = canon.partition(":")
-        words = name.split(" ")
-        kind_of = script(name)
-        given = words[0] in _GENDER or len(words) > 1
-        lists = [GIVEN[gender or "f" if (gender or "f") in "fm" else "f", kind_of]] if given else []
-        lists += [FAMILY[kind_of]] * (len(words) - len(lists))
-        drawn = [own[_number(key, tweak, canon, i) % len(own)] for i, own in enumerate(lists)]
-        if turn >= LISTED:
-            ends = ([gender or "f"] if given else []) + [""] * len(lists)
-            drawn = [_made(_number(key, tweak, canon, i), kind_of, end, turn) for i, end in enumerate(ends[: len(lists)])]
-        if gender == "f" and kind_of == "cyrillic":
-            drawn = [w + "а" if i >= given and w[-1] == "в" or w in FAMILY["cyrillic"] else w for i, w in enumerate(drawn)]
-        return gender + ":" + " ".join(drawn)
+        gender, kind_of = _GIVEN.get(canon) or ("", script(canon))
+        return _next_given(key, gender, kind_of)[canon] if gender and not turn else _made(_number(key, tweak, canon), kind_of, gender, turn)
     if kind == "ssn":
         return permuted(canon + "0" * more, _CLASSES[0], key, tweak)
     if re.fullmatch(r"[0-9a-f]+|[0-9A-F]+", canon):
@@ -288,7 +299,11 @@ def surrogate(kind: str, canon: str, key: bytes = KEY, turn: int = 0) -> str:
 def dressed(kind: str, surface: str, canon: str) -> str:
     """The surrogate's canonical form in the surface's format."""
     if kind == "name":
-        return canon.partition(":")[2]
+        low = surface.lower()
+        canon += "а" if low != canonical(kind, surface) else ""
+        return canon.upper() if len(surface) > 1 and surface.isupper() else canon.capitalize()
+    if kind == "phone" and "+" not in surface and canon.startswith("+1"):
+        canon = canon[2:]
     if kind == "email" and surface != surface.lower():
         at = surface.index("@")
         like = surface[:at] + surface[at - 1] * (len(canon) - len(surface)) + surface[at:]
@@ -305,23 +320,26 @@ def rewrite(text: str | None, key: bytes = KEY, again: dict[tuple[str, str], str
     if not found:
         return text, 0
     out, at = [], 0
-    for a, b, kind, surface, gender in found:
-        canon = canonical(kind, surface, gender)
-        new = (again or {}).get((kind, canon)) or surrogate(kind, canon, key)
-        out += [text[at:a], dressed(kind, surface, new)]
-        at = b
+    for begin, _, kind, surface in found:
+        for a, b in units(kind, surface):
+            own = surface[a:b]
+            canon = canonical(kind, own)
+            new = (again or {}).get((kind, canon)) or surrogate(kind, canon, key)
+            out += [text[at : begin + a], dressed(kind, own, new)]
+            at = begin + b
     return "".join([*out, text[at:]]), len(found)
 
 
 def entities(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id, kind, canon, start, end): one row per mention."""
+    """(id, mark, kind, canon, start, end): one row per mention, or word of a name; mark is a hash of the row's text."""
 
     @F.pandas_udf("array<struct<kind:string,canon:string,start:int,end:int>>")
     def mentions(texts: pd.Series) -> pd.Series:
-        return pd.Series([[{"kind": k, "canon": canonical(k, s, g), "start": a, "end": b} for a, b, k, s, g in find(t)] for t in texts], dtype=object)
+        return pd.Series([[{"kind": k, "canon": canonical(k, s[a:b]), "start": at + a, "end": at + b} for at, _, k, s in find(t) for a, b in units(k, s)] for t in texts], dtype=object)
 
-    rows = docs.select(F.col(id_col), mentions(F.col(text).cast("string")).alias("_m"))
-    return rows.select(id_col, F.explode("_m").alias("_m")).select(id_col, "_m.*")
+    own = F.col(text).cast("string")
+    rows = docs.select(F.col(id_col).alias("id"), F.xxhash64(own).alias("mark"), mentions(own).alias("m"))
+    return rows.select("id", "mark", F.explode("m").alias("m")).select(F.col("id").alias(id_col), "mark", "m.kind", "m.canon", "m.start", "m.end")
 
 
 def drawn_again(mentions: DataFrame, key: bytes = KEY) -> DataFrame:
@@ -374,13 +392,15 @@ def pseudonymise(docs: DataFrame, key: bytes = KEY, id_col: str = "doc_id", text
 
         return source.mapInArrow(changed, T.StructType([*source.schema.fields, T.StructField("n_entities", T.IntegerType())]))
     else:
-        own = found.select(id_col, "kind", "canon").distinct().join(again, ["kind", "canon"])
-        own = own.groupBy(id_col).agg(F.collect_list(F.struct("kind", "canon", "surrogate")).alias("_again"))
+        id_name, mark, own_name = (exchange.fresh(c, docs.columns) for c in ("id", "mark", "again"))
+        own = found.select(F.col(id_col).alias(id_name), F.col("mark").alias(mark), "kind", "canon").distinct().join(again, ["kind", "canon"])
+        own = own.groupBy(id_name, mark).agg(F.collect_list(F.struct("kind", "canon", "surrogate")).alias(own_name))
 
         @F.pandas_udf("struct<text:string,n:int>")
         def changed_by(texts: pd.Series, lists: pd.Series) -> pd.DataFrame:
             known = ({(x["kind"], x["canon"]): x["surrogate"] for x in (own if own is not None else [])} for own in lists)
             return pd.DataFrame([rewrite(t, key, k) for t, k in zip(texts, known, strict=True)], columns=["text", "n"])
 
-        rows = docs.join(own, id_col, "left").withColumn("_new", changed_by(F.col(text).cast("string"), F.col("_again")))
-    return rows.select(*[F.col("_new.text").alias(c) if c == text else F.col(c) for c in kept], F.col("_new.n").alias("n_entities"))
+        same = docs[id_col].eqNullSafe(F.col(id_name)) & (F.xxhash64(docs[text].cast("string")) == F.col(mark))
+        rows = docs.join(own, same, "left").withColumn(own_name, changed_by(F.col(text).cast("string"), F.col(own_name)))
+    return rows.select(*[F.col(f"{own_name}.text").alias(c) if c == text else F.col(c) for c in kept], F.col(f"{own_name}.n").alias("n_entities"))
