@@ -18,8 +18,9 @@ documents link when ``100 * |both| >= threshold * |either|``, and components of
    pivot a round and then, where still apart, pair by pair.  No link between different sets is lost.
 
 Comparisons intersect the sets of 64-bit shingle hashes.  Sets of no shingles (null, empty, blank
-texts) link with nothing; rows with a null id get a null component.  Ids are expected to be unique; rows
-that repeat an id and text are returned each.
+texts) link with nothing; rows with a null id get a null component.  Rows are judged each by its own text: rows that
+repeat an id are returned each, with the component of that row's text, and link nothing by their id alone.
+An empty table gives an empty table; docs' other columns don't matter.
 """
 
 from __future__ import annotations
@@ -35,8 +36,8 @@ from relmine.llm import components, exchange, vec
 
 #: Frequency classes from this document frequency on are indexed by so many shingles at once.
 CLASSES = ((64, 2), (4096, 3))
-#: Clusters up to this many classes are compared by blocks of so many sets or bytes.
-CLUSTER, BLOCK_SETS, BLOCK_BYTES = 1 << 15, 1024, 8 << 20
+#: Clusters up to this many classes are compared by blocks of so many sets or bytes, in products of so many columns.
+CLUSTER, BLOCK_SETS, BLOCK_BYTES, COLUMNS = 1 << 15, 1024, 8 << 20, 1024
 #: Rounds with a pivot before all pairs that are left, in larger clusters.
 PIVOT_ROUNDS = 3
 _SCHEMA = "id long, n long, a long, b long, entries array<long>, keys binary"
@@ -184,21 +185,20 @@ def _linked(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
 
 def _links_by_pivots(held: DataFrame, threshold: int) -> DataFrame | None:
     """Links (x, y) that span the components of very large clusters: under each index entry documents
-    are compared with one pivot a round; then every pair of an entry that is still apart."""
+    are compared with one pivot a round; entries whose documents are still apart are then compared by blocks."""
     entries = held.select("node", "n", F.explode("entries").alias("entry"))
     fits = F.least("n", "m") * 100 >= F.greatest("n", "m") * threshold
     links = labels = tried = None
-    turn = 0
-    while True:
+    for turn in range(PIVOT_ROUNDS + 1):
         at = entries.withColumn("component", F.col("node")) if labels is None else entries.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
         order = F.xxhash64("node", F.lit(turn)) if turn else F.col("node")
         pivot = F.struct(order.alias("order"), "node", "n", "component")
         open_ = at.groupBy("entry").agg(F.min(pivot).alias("p"), F.min("component").alias("low"), F.max("component").alias("high")).where("low < high")
-        if turn < PIVOT_ROUNDS:
-            met = at.join(open_.select("entry", F.col("p.node").alias("other"), F.col("p.n").alias("m"), F.col("p.component").alias("theirs")), "entry")
-        else:
-            rest = at.join(open_.select("entry"), "entry", "left_semi")
-            met = rest.join(rest.select("entry", F.col("node").alias("other"), F.col("n").alias("m"), F.col("component").alias("theirs")), "entry")
+        if turn == PIVOT_ROUNDS:
+            rest = at.join(open_.select("entry"), "entry", "left_semi").select(F.col("entry").alias("cluster"), "node")
+            more = _links_by_blocks(_placed(rest.join(held.select("node", "keys"), "node")), threshold).checkpoint()
+            return more if links is None else links.union(more)
+        met = at.join(open_.select("entry", F.col("p.node").alias("other"), F.col("p.n").alias("m"), F.col("p.component").alias("theirs")), "entry")
         met = met.where((F.col("component") != F.col("theirs")) & fits)
         pairs = met.select(F.least("node", "other").alias("x"), F.greatest("node", "other").alias("y")).distinct()
         if tried is not None:
@@ -211,9 +211,6 @@ def _links_by_pivots(held: DataFrame, threshold: int) -> DataFrame | None:
             good = judged.where("linked").select("x", "y")
             links = good if links is None else links.union(good)
             labels = components.connected(links)
-        if turn == PIVOT_ROUNDS:
-            break
-        turn = turn + 1 if seen.n else PIVOT_ROUNDS
     return links
 
 
@@ -232,9 +229,9 @@ def _distinct_links(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray,
     of, col = of[keep], column[code[keep]]
     order = np.argsort(col, kind="stable")
     of, col = of[order], col[order]
-    for begin in range(0, int(shared.sum()), 4096):
-        at = slice(*np.searchsorted(col, (begin, begin + 4096)))
-        m = np.zeros((len(own), 4096), np.float32)
+    for begin in range(0, int(shared.sum()), COLUMNS):
+        at = slice(*np.searchsorted(col, (begin, begin + COLUMNS)))
+        m = np.zeros((len(own), COLUMNS), np.float32)
         m[of[at], col[at] - begin] = 1
         both += m[: len(left)] @ (m[len(left) :] if left is not right else m).T
     n = size[: len(left)].astype(np.float64)
@@ -294,20 +291,28 @@ def _links(held: DataFrame, threshold: int) -> DataFrame | None:
     stars = entries.join(least, "entry").where(F.col("node") != F.col("first")).select("first", "node").distinct()
     clusters = components.connected(stars).withColumnRenamed("component", "cluster")
     members = held.join(clusters, "node").checkpoint()
+    told = members.groupBy("cluster").agg(F.count("*").alias("c")).agg(F.max("c").alias("most")).first()
+    if told.most is None:
+        return None
+    if told.most <= CLUSTER:
+        return _links_by_blocks(_placed(members), threshold).checkpoint()
+    sizes = members.groupBy("cluster").agg(F.count("*").alias("c"))
+    small = members.join(sizes.where(F.col("c") <= CLUSTER).select("cluster"), "cluster", "left_semi")
+    large = members.join(sizes.where(F.col("c") > CLUSTER).select("cluster"), "cluster", "left_semi")
+    found = _links_by_blocks(_placed(small), threshold).checkpoint()
+    more = _links_by_pivots(large.select("node", "n", "entries", "keys").checkpoint(), threshold)
+    return found if more is None else found.union(more)
+
+
+def _placed(members: DataFrame) -> DataFrame:
+    """(cluster, blocks, bin, node, keys) from (cluster, node, keys): into how many blocks each cluster is dealt."""
     size = F.octet_length("keys").cast("long")
     shape = members.groupBy("cluster").agg(F.count("*").alias("c"), F.sum(size).alias("bytes"))
+    total = shape.agg(F.sum("bytes").alias("bytes")).first().bytes or 0
+    bins = max(1, -(-total // BLOCK_BYTES), min(members.sparkSession.sparkContext.defaultParallelism, total >> 18))
     blocks = F.greatest(F.ceil(F.col("c") / BLOCK_SETS), F.ceil(F.col("bytes") / BLOCK_BYTES)).cast("int")
-    placed = members.join(shape.select("cluster", "c", blocks.alias("blocks")), "cluster")
-    told = shape.agg(F.sum("bytes").alias("bytes"), F.max("c").alias("most")).first()
-    if told.most is None:
-        return None
-    bins = max(1, -(-told.bytes // BLOCK_BYTES), min(members.sparkSession.sparkContext.defaultParallelism, told.bytes >> 18))
-    small = placed.where(F.col("c") <= CLUSTER).select("cluster", "blocks", F.pmod(F.xxhash64("cluster"), F.lit(bins)).alias("bin"), "node", "keys")
-    found = _links_by_blocks(small, threshold).checkpoint()
-    if told.most > CLUSTER:
-        large = _links_by_pivots(placed.where(F.col("c") > CLUSTER).select("node", "n", "entries", "keys").checkpoint(), threshold)
-        found = found if large is None else found.union(large)
-    return found
+    placed = members.join(shape.where("c > 1").select("cluster", blocks.alias("blocks")), "cluster")
+    return placed.select("cluster", "blocks", F.pmod(F.xxhash64("cluster"), F.lit(bins)).alias("bin"), "node", "keys")
 
 
 def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -315,14 +320,24 @@ def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True
     if not 50 <= threshold <= 100:
         raise ValueError("threshold must be from 50 to 100 percent")
     exchange.ensure_checkpoint_dir(docs.sparkSession)
+    exchange.bound_batches(docs.sparkSession)
     base = indexed_sets(docs.where(F.col(id_col).isNotNull()), n, threshold, lower, id_col, text).checkpoint()
-    classes = base.groupBy("n", "a", "b").agg(F.min("id").alias("node"))
-    held = base.where(F.size("entries") > 0).groupBy("n", "a", "b").agg(F.min("id").alias("node"), F.first("entries").alias("entries"), F.first("keys").alias("keys")).select("node", "n", "entries", "keys").checkpoint()
+    key = ["n", "a", "b"]
+    node = F.xxhash64(*key).alias("node")  # a class's own number: an id may have several texts
+    classes = base.groupBy(*key).agg(F.min("id").alias("first"), F.count("*").alias("rows")).select(*key, node, "first", "rows")
+    held = base.where(F.size("entries") > 0).groupBy(*key).agg(F.first("entries").alias("entries"), F.first("keys").alias("keys")).select(node, "n", "entries", "keys").checkpoint()
     links = _links(held, threshold)
-    labels = None if links is None else components.connected(links)
-    named = classes.withColumn("component", F.lit(None).cast("long")) if labels is None else classes.join(labels, "node", "left")
-    named = named.select("n", "a", "b", F.coalesce("component", "node").alias("component"))
-    found = base.select("id", "n", "a", "b").join(named, ["n", "a", "b"]).select(
+    total = base.count()
+    if links is None:
+        named = classes.select(*key, F.col("first").alias("component"), "rows")
+    else:
+        labels = components.connected(links)
+        members = classes.join(labels, "node", "left").checkpoint()
+        least = members.where("component is not null").groupBy("component").agg(F.min("first").alias("least"), F.count("*").alias("classes"))
+        linked = exchange.joined_evenly(members.where("component is not null").drop("node"), least, ["component"], "classes", total)
+        alone = members.where("component is null").select(*key, F.col("first").alias("component"), "rows")
+        named = linked.select(*key, F.col("least").alias("component"), "rows").union(alone)
+    found = exchange.joined_evenly(base.select("id", *key), named, key, "rows", total).select(
         F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id")).alias("component_id"))
 
     def sizes(batches):
