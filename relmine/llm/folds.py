@@ -12,5 +12,5 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 
 def bounded(rows: DataFrame, most: int, id_col: str = "doc_id") -> DataFrame:
-    """At most ``most`` rows, those whose ids hash least: one top-k, the same rows at each run."""
-    return rows.orderBy(F.xxhash64(F.col(id_col).cast("long")), F.col(id_col)).limit(most)
+    """At most ``most`` rows, those whose ids hash least (ties: by all columns): one top-k, the same rows at each run."""
+    return rows.orderBy(F.xxhash64(F.col(id_col).cast("long")), id_col, *[c for c in rows.columns if c != id_col]).limit(most)

@@ -5,11 +5,12 @@ vote patterns (at most 2**11 rows, from all texts) estimates how often each heur
 for good and for bad texts, and gives each pattern a posterior.  Defects rarely occur together, so
 agreement alone would take a lone alarm for an error; alarms on good texts are held to FALSE_ALARM.  A linear scorer over hashed
 features (byte shapes in threes, and bands of the rates the heuristics look at) is fitted to the posteriors of
-a bounded sample (``most`` rows whose ids hash least) and scores every text; ``keep`` is a score of
+a bounded sample (``most`` distinct rows whose ids hash least) and scores every text; ``keep`` is a score of
 at least ``threshold``.
 
 Empty, null and blank texts get no vote but one for bad (too few words).  Equal texts get equal
-scores.  An empty table gives an empty result.
+scores, whatever their ids are.  An empty table gives an empty result.  Of docs' columns those named quality_score
+and keep are replaced, all others stay.
 """
 
 from __future__ import annotations
@@ -194,7 +195,8 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
     found = sorted((bytes(r.pattern), r.n) for r in patterns(docs, id_col, text).collect())  # at most 2**11 rows
     seen = np.array([np.frombuffer(k, np.int8) for k, _ in found], np.int8).reshape(len(found), len(HEURISTICS))
     label = estimate(seen, np.array([n for _, n in found], float))
-    sample = folds.bounded(docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id")).distinct(), most, "id")
+    marked = _texts(docs, id_col, text).where("id is not null").withColumn("mark", F.xxhash64("text"))
+    sample = folds.bounded(marked.select("id", "mark").distinct(), most, "id")
 
     def rows(batches):
         for b in vec.sliced(batches):
@@ -203,7 +205,8 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
                 x, v = hashed(texts[s]).astype(np.float16), votes(rates(texts[s]))
                 yield pa.RecordBatch.from_arrays([b["id"].slice(s.start, len(x)), pa.array([r.tobytes() for r in x], pa.binary()), pa.array([r.tobytes() for r in v], pa.binary())], ["id", "x", "v"])
 
-    got = _texts(docs, id_col, text).join(F.broadcast(sample), "id").mapInArrow(rows, "id long, x binary, v binary").limit(2 * most).collect()
+    drawn = marked.join(F.broadcast(sample), ["id", "mark"]).dropDuplicates(["id", "mark"])  # at most ``most`` rows
+    got = drawn.select("id", "text").mapInArrow(rows, "id long, x binary, v binary").collect()
     got.sort(key=lambda r: (r.id, bytes(r.x)))
     if not got:
         return Model(label, np.zeros(DIMENSIONS, np.float32), 0.0)
@@ -217,19 +220,18 @@ def score(docs: DataFrame, model: Model, text: str = "text", threshold: float =
     exchange.bound_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast((model.weight, model.bias))
 
-    kept = docs.select(*[c for c in docs.columns if c not in ("quality_score", "keep")], F.col(text).cast("string").alias("_text"))
+    kept = docs.select(*[c for c in docs.columns if c not in ("quality_score", "keep")])
+    place = kept.columns.index(text)
 
     def scored(batches):
         w, b = shared.value
         for batch in batches:
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
-                texts = vec.byte_list(part["_text"])
+                texts = vec.byte_list(part.column(place).cast(pa.string()))
                 out = np.concatenate([1 / (1 + np.exp(-((hashed(texts[s]) * w).sum(1) + b))) for s in vec.parts(texts, 1 << 18)]).astype(np.float64)
-                columns = [part[c] for c in part.schema.names if c != "_text"]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(out), pa.array(out >= threshold)], [c for c in part.schema.names if c != "_text"] + ["quality_score", "keep"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out), pa.array(out >= threshold)], [*part.schema.names, "quality_score", "keep"])
             vec.give_back()
 
-    plain = kept.drop("_text").schema
-    schema = T.StructType([*plain.fields, T.StructField("quality_score", T.DoubleType()), T.StructField("keep", T.BooleanType())])
+    schema = T.StructType([*kept.schema.fields, T.StructField("quality_score", T.DoubleType()), T.StructField("keep", T.BooleanType())])
     return kept.mapInArrow(scored, schema)
