@@ -8,7 +8,8 @@ calibrates the trees.  The sample is bounded by ``most`` (labelled rows whose id
 lexicon and trees are bounded too, so what is sent to the workers does not grow with the corpus.
 
 Empty and null texts get the score of their (zero) features.  Without labels of both kinds every
-score is the share of toxic labels (0 without labels).  Rows that repeat an id are scored each.
+score is the share of toxic labels (0 without labels).  Rows that repeat an id are scored each; of those that
+repeat id and text one is learned from.  An empty table gives an empty table; texts count whole, however long.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relmine.llm import folds, vec
+from relmine.llm import exchange, folds, vec
 
 #: A small seed lexicon and second-person words of four languages.
 SEED = "idiot moron stupid loser scum trash pathetic worthless disgusting clown dumb fool crap imbécile connard débile abruti idiota imbécil estúpido basura tonto dummkopf arschloch trottel abschaum".split()
@@ -212,7 +213,10 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", id_col: str =
     """Learn from at most ``most`` labelled rows; labels holds (id, label 0 or 1)."""
     sample = folds.bounded(labels.where(F.col(label).isin(0, 1) & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max(label).alias(label)), most, id_col)
     sample = sample.select(F.col(id_col).cast("long").alias("id"), F.col(label).cast("int").alias("label"))
-    rows = _rows(docs, id_col, text).join(F.broadcast(sample), "id")  # at most `most` pairs of numbers
+    met = _rows(docs, id_col, text).join(F.broadcast(sample), "id").withColumn("mark", F.xxhash64("text"))  # at most `most` pairs of numbers
+    drawn = folds.bounded(met.select("id", "mark").distinct(), most, "id")  # more than one text of an id: still at most `most` rows
+    exchange.ensure_checkpoint_dir(docs.sparkSession)
+    rows = met.join(F.broadcast(drawn), ["id", "mark"]).dropDuplicates(["id", "mark"]).checkpoint()
     part = F.pmod(F.xxhash64("id", F.lit(3)), F.lit(6))
     lexicon, halves = learn_lexicon(rows), [learn_lexicon(rows.where(part % 2 == i)) for i in (1, 0)]
 
@@ -223,7 +227,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", id_col: str =
                 x = np.where((own[s] == 0)[:, None], features(texts[s], halves[0]), features(texts[s], halves[1]))
                 yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), b["label"].slice(s.start, len(x)), b["part"].slice(s.start, len(x))], ["x", "label", "part"])
 
-    found = rows.select("text", "label", part.cast("int").alias("part")).mapInArrow(dense, "x binary, label int, part int").limit(8 * most).collect()
+    found = rows.select("text", "label", part.cast("int").alias("part")).mapInArrow(dense, "x binary, label int, part int").collect()
     if not found:
         return Model(lexicon, None)
     found.sort(key=lambda r: (r.part, r.label, bytes(r.x)))
