@@ -15,18 +15,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relmine.functions.session import ensure_checkpoint_dir  # noqa: F401
+
 CHUNK_BYTES = 5 << 20
 BATCH_ROWS = 1000
 ASK = "range int, chunk int, level int, keys binary, extra binary"
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the shared folder the cluster names; name one only where none is set."""
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isDefined():
-        return
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    sc.setCheckpointDir(named or "/tmp/checkpoints")
+def fresh(name: str, taken: list[str]) -> str:
+    """A column name that none of ``taken`` has, whatever its case."""
+    used = {c.lower() for c in taken}
+    while name.lower() in used:
+        name = "_" + name
+    return name
 
 
 def bound_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
@@ -36,6 +37,19 @@ def bound_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
         spark.conf.set(name, str(rows))
 
 
+def joined_evenly(left: DataFrame, right: DataFrame, keys: list[str], rows: str, total: int) -> DataFrame:
+    """left with the columns of right, which has each key once and in ``rows`` how many rows of left have it.  Keys of more than
+    1 / 100,000 of left's ``total`` rows (and 2**17) are broadcast, so none is brought together in one task, and at most
+    100,000 are."""
+    many = max(1 << 17, total // 100_000)
+    plain = right.drop(rows)
+    hot = F.broadcast(plain.join(right.where(F.col(rows) > many).select(*keys), keys, "left_semi")) if total > many else None
+    if hot is None:
+        return left.join(plain, keys)
+    cold = left.join(F.broadcast(right.where(F.col(rows) > many).select(*keys)), keys, "left_anti")
+    return left.join(hot, keys).unionByName(cold.join(plain, keys))
+
+
 def chunk_count(docs: DataFrame, text: str = "text", chunk_bytes: int = CHUNK_BYTES) -> int:
     """Chunks of about chunk_bytes of text, less where that would leave cores idle; one aggregation
     over the table."""

@@ -8,6 +8,7 @@ of the list, plus ``ptr`` with the first word of each text, so no Python loop ru
 from __future__ import annotations
 
 import ctypes
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,22 +22,27 @@ _LOWER[65:91] += 32
 #: Everything but ASCII letters and bytes of longer characters, for runs of letters.
 NOT_LETTER = np.array([b < 128 and not chr(b).isalpha() for b in range(256)])
 _BYTE_BASE, _WORD_BASE = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
+#: Bytes or words hashed together: hashes don't depend on it, what a worker holds does.
+BLOCK = 1 << 16
 _tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-_trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+_libc = ctypes.CDLL(None)
+_trim = getattr(_libc, "malloc_trim", None)
+if "pyspark.daemon" in sys.modules and hasattr(_libc, "mallopt"):  # a worker: arrays above 1 MB go back to the system when freed
+    _libc.mallopt(-3, 1 << 20)
+    pa.set_memory_pool(pa.system_memory_pool())
 
 
-def _powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """base**i and base**-i modulo 2**64 for i < n; base is odd."""
+def _powers(base: int) -> tuple[np.ndarray, np.ndarray]:
+    """base**i and base**-i modulo 2**64 for i up to 2 * BLOCK; base is odd."""
     have = _tables.get(base)
-    if have is None or len(have[0]) < n:
-        size = max(n, 1 << 16) * 5 // 4
+    if have is None:
         out = []
         for b in (base, pow(base, -1, 1 << 64)):
-            a = np.full(size, b, U)
+            a = np.full(2 * BLOCK, b, U)
             a[0] = 1
             out.append(np.cumprod(a, dtype=U))
         have = _tables[base] = (out[0], out[1])
-    return have[0][:n], have[1][:n]
+    return have
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -48,6 +54,27 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
+def _sums(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Of each word the sum of (byte + 1) * base**place, block by block: a word that crosses from one block
+    into the next is put together from its parts."""
+    power, inverse = _powers(_BYTE_BASE)
+    out = np.zeros(len(start), U)
+    total = np.zeros(BLOCK + 1, U)
+    for at in range(0, len(buf), BLOCK):
+        a, z = np.searchsorted(end, at, side="right"), np.searchsorted(start, at + BLOCK)
+        if a == z:
+            continue
+        own = buf[at : at + BLOCK].astype(U) + U(1)
+        own *= power[: len(own)]
+        np.cumsum(own, out=total[1 : len(own) + 1])
+        low, high = np.maximum(start[a:z] - at, 0), np.minimum(end[a:z] - at, BLOCK)
+        part = (total[high] - total[low]) * inverse[low]
+        if start[a] < at:
+            part[:1] *= U(pow(_BYTE_BASE, int(at - start[a]), 1 << 64))
+        out[a:z] += part
+    return out
+
+
 class Words:
     """Word hashes of several texts: h, start and end byte in buf, ptr (len(texts) + 1)."""
 
@@ -62,10 +89,7 @@ class Words:
         space = between[buf]
         edge = np.flatnonzero(space[1:] != space[:-1]) + 1
         self.start, self.end = edge[::2], edge[1::2]
-        power, inverse = _powers(_BYTE_BASE, len(buf))
-        total = np.cumsum((buf.astype(U) + U(1)) * power, dtype=U)
-        h = (total[self.end - 1] - total[self.start - 1]) * inverse[self.start]
-        self.h = mix(h + (self.end - self.start).astype(U) * U(0xA0761D6478BD642F))
+        self.h = mix(_sums(buf, self.start, self.end) + (self.end - self.start).astype(U) * U(0xA0761D6478BD642F))
         begins = np.concatenate(([0], np.cumsum(sizes)))
         self.ptr = np.searchsorted(self.start, begins)
         self.buf = buf
@@ -102,9 +126,13 @@ def grams(h: np.ndarray, n: int, salt: int = 0) -> np.ndarray:
     the array are left out, and the caller masks windows that cross from one text into the next."""
     if len(h) < n:
         return np.zeros(0, U)
-    power, inverse = _powers(_WORD_BASE + 2 * salt, len(h))
-    total = np.concatenate((np.zeros(1, U), np.cumsum(h * power, dtype=U)))
-    return mix((total[n:] - total[:-n]) * inverse[: len(h) - n + 1] + U(n))
+    power, inverse = _powers(_WORD_BASE + 2 * salt)
+    out = np.empty(len(h) - n + 1, U)
+    for at in range(0, len(out), BLOCK):
+        own = h[at : at + BLOCK + n - 1]
+        total = np.concatenate((np.zeros(1, U), np.cumsum(own * power[: len(own)], dtype=U)))
+        out[at : at + BLOCK] = mix((total[n:] - total[:-n]) * inverse[: len(own) - n + 1] + U(n))
+    return out
 
 
 def give_back() -> None:
@@ -118,7 +146,7 @@ def byte_list(column: pa.ChunkedArray | pa.Array) -> list[bytes | None]:
     return column.cast(pa.binary()).to_pylist()
 
 
-def parts(texts: list[bytes | None], most: int = 1 << 21, rows: int = 2000) -> Iterator[slice]:
+def parts(texts: list[bytes | None], most: int = 1 << 19, rows: int = 2000) -> Iterator[slice]:
     """Slices of consecutive texts of about ``most`` bytes and at most ``rows`` texts; a longer text
     ends its slice."""
     begin = size = 0
