@@ -5,11 +5,13 @@ Every stage takes (spark, docs, sf_dir) and works on all of docs; all but the la
 
 from __future__ import annotations
 
+import uuid
+
 from relmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relmine.llm import bpe, decontam, ngram_join, pii, quality
+from relmine.llm import bpe, decontam, exchange, ngram_join, pii, quality
 
 RANKS = "byte_bpe_50k.tiktoken"
 
@@ -20,15 +22,19 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group linked by five-word shingles at 80 per cent, the document with the least id; of
-    rows that repeat an id, one; all rows without an id."""
-    found = ngram_join.similar(docs, n=5, threshold=80)
-    kept = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).union(docs.where(F.col("doc_id").isNull()))
+    """Of each group linked by five-word shingles at 80 per cent, the row with the least id; rows without an id come
+    last.  Rows are told apart by id and text together (a 64-bit hash); of those equal in both one stays."""
+    row, first = exchange.fresh("row", docs.columns), exchange.fresh("first", docs.columns)
+    marked = docs.withColumn(row, F.xxhash64("doc_id", "text"))
+    found = ngram_join.similar(marked, n=5, threshold=80, id_col=row).select(row, "component_id").distinct()
+    ids = marked.select(row, F.col("doc_id").alias(first)).distinct()
+    least = F.min(F.struct(F.col(first).isNull().alias("last"), F.col(first), F.col(row))).alias("least")
+    kept = found.join(ids, row).groupBy("component_id").agg(least).select(f"least.{row}")
+    return marked.dropDuplicates([row]).join(kept, row, "left_semi").select(*docs.columns)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold no benchmark passage."""
+    """Rows that hold no benchmark passage."""
     return decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
@@ -58,7 +64,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages; each but the last is written as Parquet to the shared checkpoint folder and read again."""
+    exchange.ensure_checkpoint_dir(spark)
+    root = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/pipeline-{uuid.uuid4().hex}"
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for i, (_, stage) in enumerate(STAGES[:-1]):
+        stage(spark, docs, sf_dir).write.parquet(f"{root}/{i}")
+        docs = spark.read.parquet(f"{root}/{i}")
+    return STAGES[-1][1](spark, docs, sf_dir)
