@@ -40,7 +40,7 @@ CLASSES = ((64, 2), (4096, 3))
 CLUSTER, BLOCK_SETS, BLOCK_BYTES, COLUMNS = 1 << 15, 1024, 8 << 20, 1024
 #: Rounds with a pivot before all pairs that are left, in larger clusters.
 PIVOT_ROUNDS = 3
-_SCHEMA = "id long, n long, a long, b long, entries array<long>, keys binary"
+_SCHEMA = "id long, n long, a long, b long, node long, entries array<long>, keys binary"
 
 
 def shingle_sets(texts: list[bytes | None], n: int, lower: bool) -> tuple[np.ndarray, np.ndarray]:
@@ -109,8 +109,8 @@ def index_entries(keys: np.ndarray, magnitude: np.ndarray, threshold: int) -> np
 
 
 def indexed_sets(docs: DataFrame, n: int, threshold: int, lower: bool, id_col: str, text: str) -> DataFrame:
-    """(id, n, a, b, entries, keys): set size, 128-bit hash of the set, index entries, and for documents
-    with entries the set itself."""
+    """(id, n, a, b, node, entries, keys): set size, 128-bit hash of the set and a number made of both, index entries, and for
+    documents with entries the set itself."""
     chunks = exchange.chunk_count(docs, text)
     laid = exchange.chunked(docs, chunks, id_col, text)
     bits = min(64, (chunks * exchange.CHUNK_BYTES).bit_length() + 5)
@@ -141,13 +141,14 @@ def indexed_sets(docs: DataFrame, n: int, threshold: int, lower: bool, id_col: s
 
     def index(table: pa.Table, answer: pa.Table) -> pa.Table:
         if not table.num_rows:
-            return pa.table({k: pa.array([], t) for k, t in (("id", pa.int64()), ("n", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("entries", pa.list_(pa.int64())), ("keys", pa.binary()))})
+            return pa.table({k: pa.array([], t) for k, t in (("id", pa.int64()), ("n", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("node", pa.int64()), ("entries", pa.list_(pa.int64())), ("keys", pa.binary()))})
         flat, ptr, _, at, _ = distinct(table)
         magnitude = exchange.joined(answer, "extra", np.uint8)[at] if len(flat) else np.zeros(0, np.uint8)
         size = np.diff(ptr)
         alone = vec.per_text(magnitude == 0, ptr)
         mixed = [np.concatenate((np.zeros(1, vec.U), np.cumsum(vec.mix(flat + vec.U(salt)), dtype=vec.U))) for salt in (1, 2)]
         a, b = ((m[ptr[1:]] - m[ptr[:-1]]).view(np.int64) for m in mixed)
+        node = vec.mix(vec.mix(a.view(vec.U) + size.astype(vec.U)) ^ b.view(vec.U)).view(np.int64)
         entries, sets = [], []
         for i in range(len(size)):
             need = size[i] - -(-threshold * size[i] // 100) + 1
@@ -155,7 +156,7 @@ def indexed_sets(docs: DataFrame, n: int, threshold: int, lower: bool, id_col: s
             found = index_entries(flat[own], magnitude[own], threshold) if size[i] and alone[i] < need else np.zeros(0, vec.U)
             entries.append(found.view(np.int64).tolist())
             sets.append(flat[own].tobytes() if len(found) else None)
-        return pa.table({"id": table["id"], "n": pa.array(size, pa.int64()), "a": pa.array(a), "b": pa.array(b), "entries": pa.array(entries, pa.list_(pa.int64())), "keys": pa.array(sets, pa.binary())})
+        return pa.table({"id": table["id"], "n": pa.array(size, pa.int64()), "a": pa.array(a), "b": pa.array(b), "node": pa.array(node), "entries": pa.array(entries, pa.list_(pa.int64())), "keys": pa.array(sets, pa.binary())})
 
     asked = laid.groupBy("chunk").applyInArrow(request, exchange.ASK)
     answers = asked.groupBy("range").applyInArrow(count, exchange.ASK)
@@ -323,9 +324,9 @@ def similar(docs: DataFrame, n: int = 5, threshold: int = 80, lower: bool = True
     exchange.bound_batches(docs.sparkSession)
     base = indexed_sets(docs.where(F.col(id_col).isNotNull()), n, threshold, lower, id_col, text).checkpoint()
     key = ["n", "a", "b"]
-    node = F.xxhash64(*key).alias("node")  # a class's own number: an id may have several texts
-    classes = base.groupBy(*key).agg(F.min("id").alias("first"), F.count("*").alias("rows")).select(*key, node, "first", "rows")
-    held = base.where(F.size("entries") > 0).groupBy(*key).agg(F.first("entries").alias("entries"), F.first("keys").alias("keys")).select(node, "n", "entries", "keys").checkpoint()
+    # a class is known by its own number, as an id may have several texts
+    classes = base.groupBy(*key).agg(F.min("id").alias("first"), F.count("*").alias("rows"), F.min("node").alias("node"))
+    held = base.where(F.size("entries") > 0).groupBy(*key).agg(F.min("node").alias("node"), F.first("entries").alias("entries"), F.first("keys").alias("keys")).select("node", "n", "entries", "keys").checkpoint()
     links = _links(held, threshold)
     total = base.count()
     if links is None:
