@@ -26,9 +26,8 @@ def fit(items: DataFrame, column: str = "item") -> DataFrame:
 
 def apply(df: DataFrame, book: DataFrame, *columns: str) -> DataFrame:
     """df with these columns' items replaced by codes; items that the dictionary lacks are dropped."""
-    book = small(book)
     for c in columns:
-        df = df.join(book.select(F.col("code").alias("_code"), F.col("item").alias("_item")), F.col(c) == F.col("_item")).withColumn(c, F.col("_code")).drop("_code", "_item")
+        df = df.join(small(book.select(F.col("code").alias("_code"), F.col("item").alias("_item")), book), F.col(c) == F.col("_item")).withColumn(c, F.col("_code")).drop("_code", "_item")
     return df
 
 

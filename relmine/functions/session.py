@@ -7,9 +7,10 @@ import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-#: A side is broadcast when it is known to have at most this many rows; beyond it, it is shuffled.
-BROADCAST_ROWS = 2_000_000
+#: A side is broadcast when it is known to have at most so many bytes; beyond it, or where that isn't known, Spark decides.
+BROADCAST_BYTES = 48 << 20
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
@@ -26,12 +27,38 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
 def cut(df: DataFrame) -> DataFrame:
     """df with its lineage cut: written to the shared checkpoint folder, so a lost executor loses nothing."""
     ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint()
+    done = df.checkpoint()
+    done._relmine_size = None  # written: its size can be measured without computing it again
+    return done
 
 
-def small(df: DataFrame, rows: int | None = None, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """df with a broadcast hint if it has at most ``limit`` rows.  Without ``rows`` they are counted,
-    up to the limit only."""
-    if rows is None:
-        rows = df.limit(limit + 1).count()
-    return F.broadcast(df) if rows <= limit else df
+def _width(field: T.StructField):
+    """Bytes of a column's value, about."""
+    c = F.col(f"`{field.name}`")
+    if isinstance(field.dataType, (T.StringType, T.BinaryType)):
+        return F.coalesce(F.octet_length(c), F.lit(0)) + 16
+    if isinstance(field.dataType, (T.ArrayType, T.MapType)):
+        return F.greatest(F.size(c), F.lit(0)) * 8 + 24
+    return F.lit(8)
+
+
+def size_of(df: DataFrame) -> tuple[int, int] | None:
+    """Rows and bytes of a frame that ``cut`` has written, measured once from what was written; None for any other."""
+    if not hasattr(df, "_relmine_size"):
+        return None
+    if df._relmine_size is None:
+        width = sum((_width(f) for f in df.schema.fields), F.lit(8))
+        seen = df.agg(F.count("*").alias("n"), F.coalesce(F.sum(width.cast("long")), F.lit(0)).alias("b")).first()
+        df._relmine_size = (seen.n, seen.b)
+    return df._relmine_size
+
+
+def rows_of(df: DataFrame) -> int:
+    return (size_of(df) or (df.count(),))[0]
+
+
+def small(df: DataFrame, of: DataFrame | None = None, limit: int = BROADCAST_BYTES) -> DataFrame:
+    """df with a broadcast hint if it, or the written frame ``of`` that has at least its rows and width, is known to
+    be within ``limit`` bytes.  Nothing is computed for that but the size of what is written already."""
+    known = size_of(df if of is None else of)
+    return F.broadcast(df) if known is not None and known[1] <= limit else df

@@ -28,7 +28,7 @@ def singles(t: DataFrame) -> DataFrame:
 
 def keep_frequent(t: DataFrame, frequent: DataFrame) -> DataFrame:
     """Rows whose item is frequent."""
-    return t.join(small(frequent.select("item")), "item", "left_semi").select("tid", "item")
+    return t.join(small(frequent.select("item"), frequent), "item", "left_semi").select("tid", "item")
 
 
 def gathered(t: DataFrame) -> DataFrame:
@@ -36,6 +36,11 @@ def gathered(t: DataFrame) -> DataFrame:
     return t.groupBy("tid").agg(F.array_sort(F.collect_set("item")).alias("basket"))
 
 
+def sampled(t: DataFrame, one_in: int = 10) -> DataFrame:
+    """All rows of about one transaction in so many, always the same ones."""
+    return t.where(F.pmod(F.xxhash64("tid", F.lit(11)), F.lit(one_in)) == 0)
+
+
 def profile(t: DataFrame) -> DataFrame:
     """One row: records, transactions, items, mean and greatest basket size."""
     sizes = t.groupBy("tid").agg(F.count("*").alias("n")).agg(F.sum("n").alias("n_rows"), F.count("*").alias("n_tids"), F.max("n").alias("max_size"))

@@ -19,7 +19,7 @@ def generate(frequent: DataFrame, n_groups: int, minconf: float, ancestors: Data
     side = lambda bit: F.expr(f"filter(items, (x, i) -> (shiftright(mask, i) & 1) = {bit})")
     split = masks.select(side(1).alias("antecedent"), side(0).alias("consequent"), "n_both")
     if ancestors is not None:
-        kin = small(ancestors.select(F.col("ancestor").alias("y"), F.col("descendant").alias("x")))
+        kin = small(ancestors.select(F.col("ancestor").alias("y"), F.col("descendant").alias("x")), ancestors)
         bad = split.select("antecedent", "consequent", F.explode("antecedent").alias("x")).select("antecedent", "consequent", "x", F.explode("consequent").alias("y")).join(kin, ["x", "y"], "left_semi")
         split = split.join(bad.select("antecedent", "consequent").distinct(), ["antecedent", "consequent"], "left_anti")
         if include_specialisations:

@@ -11,7 +11,7 @@ from relmine.functions.session import small
 def pairs(f1: DataFrame) -> DataFrame:
     """Every ordered pair as two elements (an item may follow itself), and x < y as one element."""
     x, y = f1.select(F.col("item").alias("x")), f1.select(F.col("item").alias("y"))
-    both = x.crossJoin(small(y))  # frequent items only
+    both = x.crossJoin(small(y, f1))  # frequent items only
     two = both.select(F.array("x", "y").alias("items"), F.array(F.lit(1), F.lit(2)).alias("enos"))
     one = both.where("x < y").select(F.array("x", "y").alias("items"), F.array(F.lit(1), F.lit(1)).alias("enos"))
     return two.union(one)

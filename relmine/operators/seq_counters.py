@@ -6,18 +6,18 @@ gives (items, enos, support) for candidates that occur.
 
 from __future__ import annotations
 
-from itertools import permutations
+from itertools import chain as chain_of_all
+from itertools import islice, permutations
 from math import perm
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from relmine.functions import containment
 from relmine.functions.params import SeqParams
-from relmine.functions.session import small
+from relmine.functions.session import cut, rows_of, small
 
 _KEY = ["items", "enos"]
 
@@ -32,17 +32,34 @@ def _wide(cands: DataFrame, k: int) -> DataFrame:
 
 def chain(cands: DataFrame, d: DataFrame, k: int, p: SeqParams) -> DataFrame:
     """k joins on sid, then all conditions at once, each data-sequence counted once."""
-    found = d.select("sid", F.col("item").alias("i0"), F.col("time").alias("t0")).join(small(_wide(cands, k)), "i0")
+    found = d.select("sid", F.col("item").alias("i0"), F.col("time").alias("t0")).join(small(_wide(cands, k), cands), "i0")
     for j in range(1, k):
         found = found.join(d.select("sid", F.col("item").alias(f"i{j}"), F.col("time").alias(f"t{j}")), ["sid", f"i{j}"])
     return _counted(found.where(containment.pred_columns(k, p.window, p.min_gap, p.max_gap)))
 
 
-def _prefixes(cands: DataFrame, level: int) -> DataFrame:
-    cut = cands.select(F.slice("items", 1, level).alias("items"), F.slice("enos", 1, level).alias("enos")).distinct()
-    return cut.select(
-        *_KEY, F.slice("items", 1, level - 1).alias("bi"), F.slice("enos", 1, level - 1).alias("be"), F.element_at("items", -1).alias("item"),
-        (F.element_at("enos", -1) == F.element_at("enos", -2)).alias("same") if level > 1 else F.lit(False).alias("same"))
+def prefix_numbers(cands: DataFrame, k: int) -> DataFrame:
+    """cands with p1 ... pk: the number of each of a candidate's prefixes, the least row number among the candidates that share it."""
+    numbered = cands.select(*_KEY, F.monotonically_increasing_id().alias("row"))
+    prefix = lambda level: Window.partitionBy(F.slice("items", 1, level), F.slice("enos", 1, level))
+    return cut(numbered.select(*_KEY, *[F.min("row").over(prefix(level)).alias(f"p{level}") for level in range(1, k)], F.col("row").alias(f"p{k}")))
+
+
+def _step(trie: DataFrame, level: int) -> DataFrame:
+    """(p, item, same, q): from a prefix to those one item longer; same: the item joins the prefix's last element."""
+    same = F.col("enos")[level - 1] == F.col("enos")[level - 2]
+    step = trie.select(F.col(f"p{level - 1}").alias("p"), F.col("items")[level - 1].alias("item"), same.alias("same"), F.col(f"p{level}").alias("q")).distinct()
+    return small(step, trie)
+
+
+def _first(trie: DataFrame) -> DataFrame:
+    return small(trie.select(F.col("items")[0].alias("item"), F.col("p1").alias("p")).distinct(), trie)
+
+
+def _by_number(found: DataFrame, trie: DataFrame, k: int) -> DataFrame:
+    """(items, enos, support) from (p, sid)."""
+    counted = found.select("p", "sid").distinct().groupBy("p").agg(F.count("*").alias("support"))
+    return counted.join(small(trie.select(*_KEY, F.col(f"p{k}").alias("p")), trie), "p").select(*_KEY, "support")
 
 
 def _fits(new_start, new_end, start, end, p: SeqParams):
@@ -50,106 +67,167 @@ def _fits(new_start, new_end, start, end, p: SeqParams):
     return ok if p.max_gap is None else ok & (new_start <= start + p.max_gap)
 
 
-def cascade(cands: DataFrame, d: DataFrame, k: int, p: SeqParams, predicates: str = "early") -> DataFrame:
-    """One join a level, shared by all candidates with a prefix.
-
-    early: rows carry the spans of the element before and of the current one; what can't be continued goes at
-    once and equal states are merged.  final: rows carry all times and are tested at the end."""
-    state = None
-    for level in range(1, k + 1):
-        prefix = small(_prefixes(cands, level))
-        if state is None:
-            first = d.join(prefix, "item")
-            if predicates == "final":
-                state = first.select(*_KEY, "sid", F.array("time").alias("times"))
-            else:
-                none = F.lit(None).cast("long")
-                state = first.select(*_KEY, "sid", none.alias("ps"), none.alias("pe"), F.col("time").alias("cs"), F.col("time").alias("ce"))
-            continue
-        before = state.withColumnsRenamed({"items": "bi", "enos": "be"}).join(prefix, ["bi", "be"]).drop("bi", "be")
-        met = before.join(d, ["sid", "item"])
-        t = F.col("time")
-        if predicates == "final":
-            state = met.select(*_KEY, "sid", F.concat("times", F.array("time")).alias("times"))
-            continue
-        start, end = F.least("cs", "time"), F.greatest("ce", "time")
-        joins = (end - start <= p.window) & (F.col("pe").isNull() | _fits(t, t, F.col("ps"), F.col("pe"), p))
-        opens = _fits(t, t, F.col("cs"), F.col("ce"), p)
-        met = met.where(F.when(F.col("same"), joins).otherwise(opens))
-        same = F.col("same")
-        state = met.select(*_KEY, "sid", F.when(same, F.col("ps")).otherwise(F.col("cs")).alias("ps"), F.when(same, F.col("pe")).otherwise(F.col("ce")).alias("pe"), F.when(same, start).otherwise(t).alias("cs"), F.when(same, end).otherwise(t).alias("ce")).distinct()
-    if predicates == "final":
-        flat = state.select(*_KEY, "sid", *[F.col("enos")[j].alias(f"e{j}") for j in range(k)], *[F.col("times")[j].alias(f"t{j}") for j in range(k)])
-        state = flat.where(containment.pred_columns(k, p.window, p.min_gap, p.max_gap))
-    return _counted(state)
-
-
-def slists_udf(cands: DataFrame, lists: DataFrame, k: int, p: SeqParams) -> DataFrame:
-    """Lists (sid, item, times) of a candidate's items brought together by sid, tested in a function."""
-    found = lists.select("sid", F.col("item").alias("i0"), F.col("times").alias("l0")).join(small(_wide(cands, k)), "i0")
-    for j in range(1, k):
-        found = found.join(lists.select("sid", F.col("item").alias(f"i{j}"), F.col("times").alias(f"l{j}")), ["sid", f"i{j}"])
+def _advanced(met: DataFrame, p: SeqParams) -> DataFrame:
+    """States (p, sid, ps, pe, cs, ce) after ``time`` was taken up: what can't be continued goes, equal states are merged."""
+    t, same = F.col("time"), F.col("same")
+    start, end = F.least("cs", "time"), F.greatest("ce", "time")
+    joins = (end - start <= p.window) & (F.col("pe").isNull() | _fits(t, t, F.col("ps"), F.col("pe"), p))
+    opens = _fits(t, t, F.col("cs"), F.col("ce"), p)
+    met = met.where(F.when(same, joins).otherwise(opens))
+    return met.select(F.col("q").alias("p"), "sid", F.when(same, F.col("ps")).otherwise(F.col("cs")).alias("ps"), F.when(same, F.col("pe")).otherwise(F.col("ce")).alias("pe"), F.when(same, start).otherwise(t).alias("cs"), F.when(same, end).otherwise(t).alias("ce")).distinct()
 
-    @F.pandas_udf("boolean")
-    def holds(enos: pd.Series, times: pd.Series) -> pd.Series:
-        return pd.Series([containment.contains_lists(list(e), [list(x) for x in own], p.window, p.min_gap, p.max_gap) for e, own in zip(enos, times, strict=True)])
 
-    return _counted(found.where(holds("enos", F.array(*[f"l{j}" for j in range(k)]))))
+def _begun(rows: DataFrame) -> DataFrame:
+    none = F.lit(None).cast("long")
+    return rows.select("p", "sid", none.alias("ps"), none.alias("pe"), F.col("time").alias("cs"), F.col("time").alias("ce"))
 
 
-def slists_native(cands: DataFrame, lists: DataFrame, k: int, p: SeqParams) -> DataFrame:
-    """The same with shared prefixes and without Python: a row for each prefix and data-sequence holds the
-    states that can be continued."""
-    shape = "struct<ps:bigint,pe:bigint,cs:bigint,ce:bigint>"
-    none = F.lit(None).cast("long")
-    state = None
-    for level in range(1, k + 1):
-        prefix = small(_prefixes(cands, level))
-        if state is None:
-            begin = F.transform("times", lambda t: F.struct(none.alias("ps"), none.alias("pe"), t.alias("cs"), t.alias("ce")).cast(shape))
-            state = lists.join(prefix, "item").select(*_KEY, "sid", begin.alias("states"))
-            continue
-        met = state.withColumnsRenamed({"items": "bi", "enos": "be"}).join(prefix, ["bi", "be"]).drop("bi", "be").join(lists, ["sid", "item"])
+def cascade(cands: DataFrame, d: DataFrame, k: int, p: SeqParams, predicates: str = "early") -> DataFrame:
+    """One join a level, shared by all candidates with a prefix; prefixes go by their numbers.
 
-        def joined(s, t):
-            low, high = F.least(s["cs"], t), F.greatest(s["ce"], t)
-            ok = (high - low <= p.window) & (s["pe"].isNull() | _fits(t, t, s["ps"], s["pe"], p))
-            return F.when(ok, F.struct(s["ps"].alias("ps"), s["pe"].alias("pe"), low.alias("cs"), high.alias("ce")).cast(shape))
+    early: rows carry the spans of the element before and of the current one; what can't be continued goes at
+    once and equal states are merged.  final: rows carry all times and are tested at the end."""
+    trie = prefix_numbers(cands, k)
+    first = d.join(_first(trie), "item")
+    if predicates == "early":
+        state = _begun(first)
+        for level in range(2, k + 1):
+            state = _advanced(state.join(_step(trie, level), "p").join(d, ["sid", "item"]), p)
+        return _by_number(state, trie, k)
+    state = first.select("p", "sid", F.array("time").alias("times"))
+    for level in range(2, k + 1):
+        met = state.join(_step(trie, level), "p").join(d, ["sid", "item"])
+        state = met.select(F.col("q").alias("p"), "sid", F.concat("times", F.array("time")).alias("times"))
+    whole = state.join(small(trie.select("enos", F.col(f"p{k}").alias("p")), trie), "p")
+    flat = whole.select("p", "sid", *[F.col("enos")[j].alias(f"e{j}") for j in range(k)], *[F.col("times")[j].alias(f"t{j}") for j in range(k)])
+    return _by_number(flat.where(containment.pred_columns(k, p.window, p.min_gap, p.max_gap)), trie, k)
 
-        def opened(s, t):
-            return F.when(_fits(t, t, s["cs"], s["ce"], p), F.struct(s["cs"].alias("ps"), s["ce"].alias("pe"), t.alias("cs"), t.alias("ce")).cast(shape))
 
-        grown = lambda f: F.flatten(F.transform("states", lambda s: F.transform("times", lambda t: f(s, t))))
-        new = F.when(F.col("same"), grown(joined)).otherwise(grown(opened))
-        state = met.select(*_KEY, "sid", F.array_distinct(F.filter(new, lambda x: x.isNotNull())).alias("states")).where(F.size("states") > 0)
-    return _counted(state)
+def slists_native(cands: DataFrame, lists: DataFrame, k: int, p: SeqParams) -> DataFrame:
+    """Lists (sid, item, times) met prefix by prefix, without Python: a list is joined whole, and only then taken apart into
+    the states that can be continued."""
+    trie = prefix_numbers(cands, k)
+    apart = lambda rows: rows.withColumn("time", F.explode("times")).drop("times")
+    state = _begun(apart(lists.join(_first(trie), "item")))
+    for level in range(2, k + 1):
+        state = _advanced(apart(state.join(_step(trie, level), "p").join(lists, ["sid", "item"])), p)
+    return _by_number(state, trie, k)
+
+
+def _within(sid: np.ndarray, state: np.ndarray, other_sid: np.ndarray, time: np.ndarray, same: bool, p: SeqParams) -> tuple[np.ndarray, np.ndarray]:
+    """The states that an item's (sid, time) list leads to from states (columns ps, pe, cs, ce; both sorted by sid)."""
+    begin, end = np.searchsorted(other_sid, sid, "left"), np.searchsorted(other_sid, sid, "right")
+    many = end - begin
+    at = np.repeat(begin - np.concatenate(([0], np.cumsum(many)[:-1])), many) + np.arange(many.sum())
+    t, s, own = time[at], np.repeat(state, many, axis=0), np.repeat(sid, many)
+    far = np.iinfo(np.int64).max if p.max_gap is None else p.max_gap
+    if same:
+        low, high = np.minimum(s[:, 2], t), np.maximum(s[:, 3], t)
+        ok = high - low <= p.window
+        if s.shape[1] and len(s):
+            ok &= (s[:, 1] == NEVER) | ((t - s[:, 1] > p.min_gap) & (t - s[:, 0] <= far))
+        new = np.stack([s[:, 0], s[:, 1], low, high], 1)
+    else:
+        ok = (t - s[:, 3] > p.min_gap) & (t - s[:, 2] <= far)
+        new = np.stack([s[:, 2], s[:, 3], t, t], 1)
+    own, new = own[ok], new[ok]
+    order = np.lexsort((new[:, 3], new[:, 2], new[:, 1], new[:, 0], own))
+    own, new = own[order], new[order]
+    keep = np.ones(len(own), bool)
+    keep[1:] = (own[1:] != own[:-1]) | (new[1:] != new[:-1]).any(1)
+    return own[keep], new[keep]
+
+
+#: The end of an element that isn't there.
+NEVER = -(1 << 62)
+
+
+def slists_udf(cands: DataFrame, chunks: DataFrame, k: int, p: SeqParams, most: int = 1 << 20) -> DataFrame:
+    """A function over whole lists: chunks hold the lists (sid, time) of all items of some data-sequences, and every task
+    intersects and counts all candidates inside its chunks, a shared prefix once.  Candidates go out in blocks of ``most``; only counts are shuffled."""
+    spark = chunks.sparkSession
+    blocks = max(1, -(-rows_of(cands) // most))
+    found = None
+    for block in range(blocks):
+        part = cands if blocks == 1 else cands.where(F.pmod(F.xxhash64(*_KEY), F.lit(blocks)) == block)
+        got = part.select(*_KEY).toArrow()  # about `most` patterns
+        matrix = lambda c, got=got: np.asarray(got[c].combine_chunks().flatten()).astype(np.int32).reshape(-1, k) if got.num_rows else np.zeros((0, k), np.int32)
+        items, enos = matrix("items"), matrix("enos")
+        order = np.lexsort(np.stack([c for j in range(k - 1, -1, -1) for c in (enos[:, j], items[:, j])])) if len(items) else np.zeros(0, np.int64)
+        shared = spark.sparkContext.broadcast((items[order], enos[order]))
+
+        def run(batches, shared=shared):
+            items, enos = shared.value
+            total = np.zeros(len(items), np.int64)
+            for b in batches:
+                for row in zip(*(b[c] for c in ("items", "edge", "sids", "times")), strict=True):
+                    own, edge, sids, times = (np.frombuffer(x.as_py(), kind) for x, kind in zip(row, (np.int32, np.int64, np.int64, np.int64), strict=True))
+                    total += _held(items, enos, own, edge, sids, times, p)
+            at = np.flatnonzero(total)
+            flat = lambda m: pa.ListArray.from_arrays(pa.array(np.arange(0, k * len(at) + 1, k, dtype=np.int32)), pa.array(m[at].ravel(), pa.int32()))
+            yield pa.RecordBatch.from_arrays([flat(items), flat(enos), pa.array(total[at], pa.int64())], [*_KEY, "n"])
+
+        counted = chunks.mapInArrow(run, "items array<int>, enos array<int>, n long").groupBy(*_KEY).agg(F.sum("n").alias("support"))
+        found = counted if found is None else found.union(counted)
+    return found
+
+
+def _held(items: np.ndarray, enos: np.ndarray, own: np.ndarray, edge: np.ndarray, sids: np.ndarray, times: np.ndarray, p: SeqParams) -> np.ndarray:
+    """How many of a chunk's data-sequences hold each pattern (rows of items and enos, sorted)."""
+    out = np.zeros(len(items), np.int64)
+    at = np.searchsorted(own, items) if len(own) else np.zeros(items.shape, np.int64)
+    known = own[np.minimum(at, max(len(own) - 1, 0))] == items if len(own) else np.zeros(items.shape, bool)
+    stack: list[tuple] = []
+    for row in np.flatnonzero(known.all(1)).tolist():
+        path = list(zip(items[row].tolist(), enos[row].tolist(), strict=True))
+        keep = 0
+        while keep < len(stack) and stack[keep][0] == path[keep]:
+            keep += 1
+        del stack[keep:]
+        for j in range(keep, len(path)):
+            span = slice(edge[at[row, j]], edge[at[row, j] + 1])
+            if j == 0:
+                time = times[span]
+                state = np.stack([np.full(len(time), NEVER), np.full(len(time), NEVER), time, time], 1)
+                stack.append((path[0], sids[span], state))
+            else:
+                _, sid, state = stack[-1]
+                stack.append((path[j], *_within(sid, state, sids[span], times[span], path[j][1] == path[j - 1][1], p)))
+        sid = stack[-1][1]
+        out[row] = int((sid[1:] != sid[:-1]).sum()) + (len(sid) > 0)
+    return out
 
 
 class TooManyCombinations(RuntimeError):
     """A data-sequence has more arrangements than may be emitted."""
 
 
+#: Arrangements handed on at a time.
+BATCH = 1 << 16
+
+
 def combos(cands: DataFrame, d: DataFrame, k: int, p: SeqParams, max_emit: int = 50_000_000) -> DataFrame:
-    """Emit every arrangement of k rows of a data-sequence, keep candidates, test the conditions.
+    """Emit every arrangement of k rows of a data-sequence, in batches, keep candidates, test the conditions.
 
     A data-sequence of n rows has n! / (n - k)! of them; more than max_emit raise an error."""
     chars = "sid long, " + ", ".join([f"i{j} int, t{j} long" for j in range(k)])
-
-    def arrangements(table: pa.Table) -> pa.Table:
-        n = table.num_rows
-        if perm(n, k) > max_emit:
-            raise TooManyCombinations(f"{n} rows have more than {max_emit} arrangements of {k}")
-        items, times = table["item"].to_numpy(), table["time"].to_numpy()
-        if k == 2:
-            a, b = np.nonzero(~np.eye(n, dtype=bool))
-            place = np.stack([a, b], 1)
-        else:
-            place = np.array(list(permutations(range(n), k)), np.int64).reshape(-1, k)
-        columns = {"sid": pa.array(np.full(len(place), table["sid"][0].as_py()), pa.int64())}
-        for j in range(k):
-            columns |= {f"i{j}": pa.array(items[place[:, j]], pa.int32()), f"t{j}": pa.array(times[place[:, j]], pa.int64())}
-        return pa.table(columns)
-
-    made = d.select(F.col("sid").cast("long"), F.col("time").cast("long"), F.col("item").cast("int")).groupBy("sid").applyInArrow(arrangements, chars)
-    found = made.join(small(_wide(cands, k)), [f"i{j}" for j in range(k)])
+    names = ["sid", *(f"{c}{j}" for j in range(k) for c in "it")]
+
+    def arrangements(batches):
+        for b in batches:
+            for sid, rows in zip(b["sid"].to_pylist(), b["rows"], strict=True):
+                n = len(rows)
+                if perm(n, k) > max_emit:
+                    raise TooManyCombinations(f"{n} rows have more than {max_emit} arrangements of {k}")
+                items, times = (rows.values.field(c).to_numpy() for c in ("item", "time"))
+                made = permutations(range(n), k)
+                while len(place := np.fromiter(chain_of_all.from_iterable(islice(made, BATCH)), np.int64).reshape(-1, k)):
+                    own = [pa.array(np.full(len(place), sid), pa.int64())]
+                    for j in range(k):
+                        own += [pa.array(items[place[:, j]], pa.int32()), pa.array(times[place[:, j]], pa.int64())]
+                    yield pa.RecordBatch.from_arrays(own, names)
+
+    rows = F.collect_list(F.struct(F.col("time").cast("long").alias("time"), F.col("item").cast("int").alias("item")))
+    made = d.groupBy(F.col("sid").cast("long").alias("sid")).agg(rows.alias("rows")).mapInArrow(arrangements, chars)
+    found = made.join(small(_wide(cands, k), cands), [f"i{j}" for j in range(k)])
     return _counted(found.where(containment.pred_columns(k, p.window, p.min_gap, p.max_gap)))

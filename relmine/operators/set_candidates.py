@@ -12,10 +12,10 @@ def pairs(f1: DataFrame, ancestors: DataFrame | None = None) -> DataFrame:
     """All x < y of the frequent items, without pairs of an item and its ancestor; with ancestors None
     such pairs stay in."""
     x, y = f1.select(F.col("item").alias("x")), f1.select(F.col("item").alias("y"))
-    both = x.join(small(y), F.col("x") < F.col("y"))
+    both = x.join(small(y, f1), F.col("x") < F.col("y"))
     if ancestors is not None:
         kin = ancestors.select(F.least("ancestor", "descendant").alias("x"), F.greatest("ancestor", "descendant").alias("y")).distinct()
-        both = both.join(small(kin), ["x", "y"], "left_anti")
+        both = both.join(small(kin, ancestors), ["x", "y"], "left_anti")
     return both.select(F.array("x", "y").alias("items"))
 
 

@@ -11,11 +11,11 @@ from collections import Counter
 from itertools import combinations
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
-from relmine.functions.session import small
+from relmine.functions.session import BROADCAST_BYTES, cut, rows_of, small
 from relmine.operators import baskets
 
 #: Keys that an emitting function holds before it hands its partial counts on.
@@ -28,24 +28,30 @@ def _item(j: int):
 
 def chain(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     """k joins with the transactions, all on one tid."""
-    wide = small(cands.select("items", *[_item(j).alias(f"i{j}") for j in range(k)]))
+    wide = small(cands.select("items", *[_item(j).alias(f"i{j}") for j in range(k)]), cands)
     found = t.select("tid", F.col("item").alias("i0")).join(wide, "i0")
     for j in range(1, k):
         found = found.join(t.select("tid", F.col("item").alias(f"i{j}")), ["tid", f"i{j}"])
     return found.groupBy("items").agg(F.count("*").alias("support"))
 
 
+def prefix_numbers(cands: DataFrame, k: int) -> DataFrame:
+    """cands with p1 ... pk: the number of each of a candidate's prefixes, the least row number among the candidates that share it."""
+    numbered = cands.select("items", F.monotonically_increasing_id().alias("row"))
+    prefix = lambda level: Window.partitionBy(F.slice("items", 1, level))
+    return cut(numbered.select("items", *[F.min("row").over(prefix(level)).alias(f"p{level}") for level in range(1, k)], F.col("row").alias(f"p{k}")))
+
+
 def cascade(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
-    """One join a level: the tids of a prefix are found once for all candidates that share it."""
-    state = None
-    for level in range(1, k + 1):
-        prefix = small(cands.select(F.slice("items", 1, level).alias("prefix")).distinct().select("prefix", F.slice("prefix", 1, level - 1).alias("before"), F.element_at("prefix", -1).alias("item")))
-        if state is None:
-            state = t.join(prefix, "item").select("prefix", "tid")
-        else:
-            grown = state.select(F.col("prefix").alias("before"), "tid").join(prefix, "before")
-            state = grown.join(t, ["tid", "item"]).select("prefix", "tid")
-    return state.groupBy(F.col("prefix").alias("items")).agg(F.count("*").alias("support"))
+    """One join a level: the tids of a prefix are found once for all candidates that share it.  A row is a
+    prefix's number and a tid, two integers at any level."""
+    trie = prefix_numbers(cands, k)
+    state = t.join(small(trie.select(_item(0).alias("item"), F.col("p1").alias("p")).distinct(), trie), "item").select("p", "tid")
+    for level in range(2, k + 1):
+        step = trie.select(F.col(f"p{level - 1}").alias("p"), _item(level - 1).alias("item"), F.col(f"p{level}").alias("q")).distinct()
+        state = state.join(small(step, trie), "p").join(t, ["tid", "item"]).select(F.col("q").alias("p"), "tid")
+    counted = state.groupBy("p").agg(F.count("*").alias("support"))
+    return counted.join(small(trie.select("items", F.col(f"p{k}").alias("p")), trie), "p").select("items", "support")
 
 
 def _emit(packed: DataFrame, k: int) -> DataFrame:
@@ -60,16 +66,16 @@ def _emit(packed: DataFrame, k: int) -> DataFrame:
 
 def combos(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     """Emit every k-combination of every basket, keep candidates, count."""
-    return _emit(baskets.gathered(t), k).join(small(cands.select("items")), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
+    return _emit(baskets.gathered(t), k).join(small(cands.select("items"), cands), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
 
 
 def combos_horizontal(cands: DataFrame, packed: DataFrame, k: int) -> DataFrame:
     """As combos, over baskets (tid, basket) gathered once for all passes."""
-    return _emit(packed, k).join(small(cands.select("items")), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
+    return _emit(packed, k).join(small(cands.select("items"), cands), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
 
 
 @udtf(returnType="items: array<int>")
-class GatherCombinations:
+class BasketTuples:
     """Table function over one transaction's rows, in item order: its k-combinations."""
 
     def __init__(self):
@@ -87,10 +93,10 @@ class GatherCombinations:
 def combos_udtf(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     """As combos, with a table function that is fed partition by partition."""
     spark = t.sparkSession
-    spark.udtf.register("gather_combinations", GatherCombinations)
+    spark.udtf.register("basket_tuples", BasketTuples)
     t.createOrReplaceTempView("relmine_rows")
-    made = spark.sql(f"select items from gather_combinations(table(relmine_rows) partition by (tid) order by (item), {int(k)})")
-    return made.join(small(cands.select("items")), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
+    made = spark.sql(f"select items from basket_tuples(table(relmine_rows) partition by (tid) order by (item), {int(k)})")
+    return made.join(small(cands.select("items"), cands), "items", "left_semi").groupBy("items").agg(F.count("*").alias("support"))
 
 
 def _counted(packed: DataFrame, walk) -> DataFrame:
@@ -116,7 +122,7 @@ def _counted(packed: DataFrame, walk) -> DataFrame:
 def combos_partial(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     """The emitting function counts for itself and hands partial counts on."""
     found = _counted(baskets.gathered(t), lambda basket, held: held.update(combinations(basket, k)))
-    return found.join(small(cands.select("items")), "items", "left_semi")
+    return found.join(small(cands.select("items"), cands), "items", "left_semi")
 
 
 def _trie(rows: list) -> dict:
@@ -157,30 +163,49 @@ def in_process(cands: DataFrame, packed: DataFrame, k: int) -> DataFrame | None:
     return _counted(packed, lambda basket, held: _walk(shared.value, basket, 0, k, (), held))
 
 
-def pass2_direct(t: DataFrame, f1: DataFrame, ancestors: DataFrame | None = None, mode: str = "join") -> DataFrame:
+def _paired(rows: DataFrame, giant: int, parts: int = 64) -> DataFrame:
+    """(x, y) with x < y of every transaction.  Transactions of more than ``giant`` items are paired by parts: their
+    left rows are dealt by a hash of the item, their right rows go to every part, so none is one task's work."""
+    key = lambda name: F.col("item").alias(name)
+    over = cut(rows.groupBy("tid").agg(F.count("*").alias("n")).where(F.col("n") > giant).select("tid"))
+    if not rows_of(over):
+        return rows.select("tid", key("x")).join(rows.select("tid", key("y")), "tid").where("x < y").select("x", "y")
+    plain, large = rows.join(small(over), "tid", "left_anti"), rows.join(small(over), "tid", "left_semi")
+    left = large.select("tid", F.pmod(F.xxhash64("item"), F.lit(parts)).cast("int").alias("part"), key("x"))
+    right = large.select("tid", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), key("y"))
+    few = plain.select("tid", key("x")).join(plain.select("tid", key("y")), "tid")
+    return few.where("x < y").select("x", "y").union(left.join(right, ["tid", "part"]).where("x < y").select("x", "y"))
+
+
+def without_kin(counts: DataFrame, ancestors: DataFrame | None) -> DataFrame:
+    """(items, support) of pairs without those of an item and its ancestor."""
+    if ancestors is None:
+        return counts
+    kin = ancestors.select(F.array(F.least("ancestor", "descendant"), F.greatest("ancestor", "descendant")).alias("items"))
+    return counts.join(small(kin, ancestors), "items", "left_anti")
+
+
+def pass2_direct(t: DataFrame, f1: DataFrame, ancestors: DataFrame | None = None, mode: str = "join", giant: int = 1 << 12) -> DataFrame:
     """Pairs without a candidate table: frequent rows only, x < y inside a transaction, no ancestor pairs."""
     rows = baskets.keep_frequent(t, f1)
     if mode == "join":
-        both = rows.select("tid", F.col("item").alias("x")).join(rows.select("tid", F.col("item").alias("y")), "tid").where("x < y")
+        both = _paired(rows, giant)
     else:
         both = _emit(baskets.gathered(rows), 2).select(_item(0).alias("x"), _item(1).alias("y"))
-    counts = both.groupBy("x", "y").agg(F.count("*").alias("support"))
-    if ancestors is not None:
-        kin = ancestors.select(F.least("ancestor", "descendant").alias("x"), F.greatest("ancestor", "descendant").alias("y")).distinct()
-        counts = counts.join(small(kin), ["x", "y"], "left_anti")
-    return counts.select(F.array("x", "y").alias("items"), "support")
+    counts = both.groupBy("x", "y").agg(F.count("*").alias("support")).select(F.array("x", "y").alias("items"), "support")
+    return without_kin(counts, ancestors)
 
 
 def two_groupings(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     """Single items matched, grouped by candidate and tid, those complete counted."""
-    single = small(cands.select("items", F.explode("items").alias("item")))
+    single = small(cands.select("items", F.explode("items").alias("item")), cands, BROADCAST_BYTES // k)
     whole = t.join(single, "item").groupBy("items", "tid").agg(F.count("*").alias("n")).where(F.col("n") == k)
     return whole.groupBy("items").agg(F.count("*").alias("support"))
 
 
 def three_way_rows(cands: DataFrame, before: DataFrame, k: int) -> DataFrame:
     """(tid, items): occurrences of candidates, from those of their two parents (tid, items of k - 1)."""
-    pairs = small(cands.select("items", F.slice("items", 1, k - 1).alias("left"), F.concat(F.slice("items", 1, k - 2), F.slice("items", k, 1)).alias("right")))
+    pairs = small(cands.select("items", F.slice("items", 1, k - 1).alias("left"), F.concat(F.slice("items", 1, k - 2), F.slice("items", k, 1)).alias("right")), cands)
     a = before.select("tid", F.col("items").alias("left")).join(pairs, "left")
     return a.join(before.select("tid", F.col("items").alias("right")), ["tid", "right"]).select("tid", "items")
 
@@ -190,8 +215,8 @@ def three_way(cands: DataFrame, t: DataFrame, k: int) -> DataFrame:
     level from the candidates' own prefixes."""
     rows = t.select("tid", F.array("item").alias("items"))
     for level in range(2, k + 1):
-        need = _all_parts(cands, level, k) if level < k else cands.select("items")
-        rows = three_way_rows(need.distinct(), rows, level)
+        need = cut(_all_parts(cands, level, k).distinct()) if level < k else cands
+        rows = three_way_rows(need, rows, level)
     return rows.groupBy("items").agg(F.count("*").alias("support"))
 
 

@@ -5,7 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relmine.functions.session import cut, small
+from relmine.functions.session import cut, rows_of, small
+
+
+#: Steps that Spark's recursive statement is let take; deeper hierarchies raise an error.
+CTE_DEPTH = 95
 
 
 class CycleError(ValueError):
@@ -31,15 +35,15 @@ def close(tax: DataFrame, method: str = "loop", max_depth: int = 100) -> DataFra
         return _close_cte(edges, max_depth)
     known = edges.select(F.col("parent").alias("ancestor"), F.col("child").alias("descendant"))
     _reject_cycles(known)
-    step = small(edges.select(F.col("parent").alias("descendant"), "child"))
+    step = small(edges.select(F.col("parent").alias("descendant"), "child"), edges)
     new = known
     for _ in range(max_depth):
         right = step if method == "loop" else known.select(F.col("ancestor").alias("descendant"), F.col("descendant").alias("child"))
         left = new if method == "loop" else known
         reached = left.join(right, "descendant").select("ancestor", F.col("child").alias("descendant")).distinct()
         new = cut(reached.join(known, ["ancestor", "descendant"], "left_anti"))
-        if new.isEmpty():
-            return known
+        if not rows_of(new):
+            return cut(known) if method == "loop" else known
         _reject_cycles(new)
         known = known.union(new) if method == "loop" else cut(known.union(new))
     raise CycleError(f"no end within {max_depth} levels")
@@ -53,11 +57,14 @@ def _close_cte(edges: DataFrame, max_depth: int) -> DataFrame:
             select parent, child, 1 from relmine_edges
             union all
             select r.ancestor, e.child, r.steps + 1 from reached r join relmine_edges e on r.descendant = e.parent
-            where r.steps < {min(max_depth, 95)})
-        select distinct ancestor, descendant from reached""")
+            where r.steps < {min(max_depth, CTE_DEPTH)})
+        select ancestor, descendant, max(steps) as steps from reached group by ancestor, descendant""")
     found = cut(found)
-    _reject_cycles(found)
-    return found
+    _reject_cycles(found.select("ancestor", "descendant"))
+    deepest = found.agg(F.max("steps")).first()[0]
+    if deepest is not None and deepest >= min(max_depth, CTE_DEPTH):
+        raise RecursionError(f"paths of {deepest} steps and more: the recursive statement stops there, use loop or doubling")
+    return cut(found.select("ancestor", "descendant"))
 
 
 def check_acyclic(tax: DataFrame) -> None:

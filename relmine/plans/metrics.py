@@ -14,6 +14,7 @@ class PassReport:
     seconds: float
     candidates: int | None = None
     frequent: int | None = None
+    counter: str | None = None
 
 
 @dataclass

@@ -8,14 +8,14 @@ from math import comb
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Relative cost of a row or word in each counter, from the bench.
-WEIGHTS = {"direct": 1.0, "combos": 1.2, "cascade": 2.0, "lists": 0.05, "chain": 3.0}
+#: Seconds for a million rows (combinations, prefix rows, 64-bit words) of each counter, from bench.py's --sweep on 8 cores.
+WEIGHTS = {"combos": 0.11, "horizontal": 0.06, "in_process": 0.35, "cascade": 0.25, "lists": 0.004, "chain": 0.5}
 
 
 @dataclass(frozen=True)
 class Stats:
-    """Histogram of basket sizes (size -> transactions) after the frequent filter, candidates, distinct
-    prefixes and the sum of their supports."""
+    """Histogram of basket sizes (size -> transactions) after the frequent filter, candidates, and the sum of the
+    supports of the sets they were made of."""
 
     sizes: dict[int, int]
     candidates: int
@@ -33,14 +33,21 @@ def size_histogram(t: DataFrame) -> dict[int, int]:
 
 
 def costs(stats: Stats, k: int) -> dict[str, float]:
+    """Estimated seconds: combinations emitted, prefix occurrences joined, or words of lists intersected."""
     emitted = sum(comb(n, k) * c for n, c in stats.sizes.items())
     words = -(-stats.groups // 64)
-    rows = {"combos": emitted, "cascade": stats.prefix_support, "lists": stats.candidates * k * words, "chain": stats.prefix_support * k}
-    if k == 2:
-        rows["direct"] = emitted
-    return {name: n * WEIGHTS[name] for name, n in rows.items()}
+    rows = {
+        "combos": emitted, "horizontal": emitted, "in_process": min(emitted, stats.prefix_support + stats.groups),
+        "cascade": stats.prefix_support, "lists": stats.candidates * words, "chain": stats.prefix_support * k,
+    }
+    return {name: n * WEIGHTS[name] / 1e6 for name, n in rows.items()}
 
 
 def choose(stats: Stats, k: int) -> str:
     """The counter with the least estimated cost; ties go to the first by name."""
     return min(sorted(costs(stats, k).items()), key=lambda x: x[1])[0]
+
+
+def choose_pairs(f1: int, groups: int, square: int = 1 << 11) -> str:
+    """For the second pass, from the number of frequent items alone: bit matrices where they are few, else the pairs inside each transaction by a join."""
+    return "lists" if f1 <= square else "direct"

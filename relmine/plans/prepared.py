@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from relmine.functions import encode
 from relmine.functions.params import SeqParams, above, absolute
 from relmine.functions.session import cut, small
-from relmine.operators import baskets, seq_candidates, seq_counters, sequences, set_candidates, set_counters, taxonomy
+from relmine.operators import baskets, seq_candidates, seq_counters, sequences, set_candidates, set_counters, taxonomy, tidlists
 from relmine.sources import tables
 
 SETS = {
@@ -24,6 +24,7 @@ SEQUENCES = {
     "type": lambda s, d: tables.order_sequences(s, d, "p_type"),
     "brand": lambda s, d: tables.order_sequences(s, d, "p_brand"),
     "noun": lambda s, d: tables.order_sequences(s, d, "noun"),
+    "kinds": tables.kind_sequences,
     "events": tables.event_sequences,
     "dialogue": tables.dialogue_sequences,
 }
@@ -34,7 +35,7 @@ def names(df: DataFrame, book: DataFrame, k: int, column: str = "items") -> Data
     """item1 ... itemk beside the other columns, decoded (null where the pattern is shorter)."""
     out = df
     for j in range(k):
-        own = small(book).select(F.col("code").alias("_c"), F.col("item").alias(f"item{j + 1}"))
+        own = small(book.select(F.col("code").alias("_c"), F.col("item").alias(f"item{j + 1}")), book)
         out = out.withColumn("_k", F.get(column, F.lit(j))).join(own, F.col("_k") == F.col("_c"), "left").drop("_k", "_c")
     return out.drop(column)
 
@@ -78,6 +79,10 @@ class SetInput:
     def n(self) -> int:
         return self.t.select("tid").distinct().count()
 
+    @cached_property
+    def lists(self) -> DataFrame:
+        return cut(tidlists.build(self.t, self.ancestors, None, "union", groups=self.n))
+
     def level(self, share: str) -> SetLevel:
         return _once(("level", self.sf_dir, self.name, share), self.spark, lambda: SetLevel(self, absolute(share, self.n)))
 
@@ -158,6 +163,10 @@ class SeqLevel:
     def lists(self) -> DataFrame:
         return sequences.layout(self.rows)
 
+    @cached_property
+    def chunks(self) -> DataFrame:
+        return sequences.chunks(self.rows, self.of.n)
+
     @cached_property
     def c2(self) -> DataFrame:
         return cut(seq_candidates.pairs(self.f1))

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from relmine import oracles as o
 from relmine.functions.params import SeqParams, SetParams, above
+from relmine.functions.session import small
 from relmine.operators import baskets, rules, seq_candidates, seq_counters, sequences, set_candidates, set_counters, taxonomy, tidlists
 from relmine.plans import baselines, miner_seq, miner_sets
 from relmine.plans.prepared import names, seqs, sets
@@ -107,10 +108,12 @@ _PASS2 = {
     "horizontal": lambda x: set_counters.combos_horizontal(x.c2, x.packed, 2),
     "direct": lambda x: set_counters.pass2_direct(x.rows, x.f1, x.of.ancestors),
     "direct_combos": lambda x: set_counters.pass2_direct(x.rows, x.f1, x.of.ancestors, "combos"),
-    "lists_array": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, x.minsup, "gather", "array"), 2, "array"),
-    "lists_bitmap": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, x.minsup, "gather", "bitmap"), 2, "bitmap"),
-    "lists_union": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, None, "union", "bitmap"), 2, "bitmap"),
-    "lists_union_array": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, None, "union", "array"), 2, "array"),
+    "lists_array": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, x.minsup, "gather", "array", groups=x.of.n), 2),
+    "lists_bitmap": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, x.minsup, "gather", "bitmap", groups=x.of.n), 2),
+    "lists_union": lambda x: tidlists.count(x.c2, x.of.lists, 2),
+    "lists_union_array": lambda x: tidlists.count(x.c2, tidlists.build(x.of.t, x.of.ancestors, None, "union", "array", groups=x.of.n), 2),
+    "lists_plain": lambda x: tidlists.count(x.c2, x.of.lists, 2, False),
+    "lists_pairs": lambda x: set_counters.without_kin(tidlists.pairs(x.of.lists, x.f1), x.of.ancestors),
     "two_groupings": lambda x: set_counters.two_groupings(x.c2, x.rows, 2),
     "three_way": lambda x: set_counters.three_way(x.c2, x.rows, 2),
     "in_process": lambda x: set_counters.in_process(x.c2, x.packed, 2),
@@ -131,9 +134,9 @@ _F3 = o.levels("part", _P3, "select i1 as item1, i2 as item2, i3 as item3, suppo
 _PASS3 = {
     "chain": lambda x: set_counters.chain(x.c3, x.rows, 3),
     "cascade": lambda x: set_counters.cascade(x.c3, x.rows, 3),
-    "lists_bitmap": lambda x: tidlists.count(x.c3, tidlists.build(x.rows, None), 3),
-    "lists_shared": lambda x: tidlists.count(x.c3, tidlists.build(x.rows, None), 3, "bitmap", True),
-    "lists_shared_array": lambda x: tidlists.count(x.c3, tidlists.build(x.rows, None, form="array"), 3, "array", True),
+    "lists_bitmap": lambda x: tidlists.count(x.c3, tidlists.build(x.rows, None, form="bitmap", groups=x.of.n), 3, False),
+    "lists_shared": lambda x: tidlists.count(x.c3, x.of.lists, 3),
+    "lists_shared_array": lambda x: tidlists.count(x.c3, tidlists.build(x.rows, None, form="array", groups=x.of.n), 3),
     "combos_native": lambda x: set_counters.combos(x.c3, x.rows, 3),
     "pruned": lambda x: set_counters.combos_pruned(x.c3, x.rows, 3),
     "two_groupings": lambda x: set_counters.two_groupings(x.c3, x.rows, 3),
@@ -146,46 +149,38 @@ for _n, _f in _PASS3.items():
         return _named(above(f(x), "support", x.minsup).select("items", "support"), s, d, 3)
     _add(f"sets_f3_{_n}", _third, _F3)
 
-# --- whole runs and rules --------------------------------------------------------------------------
-
-
-def _mined(s: SparkSession, d: str, name: str, pct: int, upto: int, counter: str) -> DataFrame:
-    x = sets(s, d, name)
-    return miner_sets.mine_itemsets(x.t, x.tax, SetParams(f"0.{pct:02d}", max_k=upto), counter).frequent
-
-
-def _all(name: str, pct: int, upto: int, counter: str = "lists"):
-    def run(s, d):
-        return names(_mined(s, d, name, pct, upto, counter).withColumn("k", F.size("items")), sets(s, d, name).book, 4)
-    return run
-
-
-for _n, _k, _pct, _upto, _c in (("all", "part", _P3, 4, "lists"), ("all_auto", "part", _P3, 4, "auto"), ("all_direct", "part", _P3, 4, "direct"), ("all_union", "part", _P3, 4, "lists_union"), ("all_shared", "part", _P3, 4, "lists_shared"), ("all_horizontal", "part", _P3, 3, "horizontal"), ("all_in_process", "part", _P3, 4, "in_process"), ("all_trie", "trie", 10, 3, "lists"), ("all_geo", "geo", 5, 3, "lists")):
-    _add(f"sets_{_n}", _all(_k, _pct, _upto, _c), o.levels(_k, _pct, o.all_sets(_upto)))
-
-
-# The queries above stop at the sizes that their statements derive.  These go on until a level is empty.
-_ENDLESS = (1 << 31) - 1
+# --- whole runs and rules: passes go on until one is empty -------------------------------------------
 
 
 def _spelled(frequent: DataFrame, book: DataFrame) -> DataFrame:
     """(k, pattern, support): items by '|'; those of a sequence by ',' inside an element and '|' between elements."""
     key = ["items", "enos"] if "enos" in frequent.columns else ["items"]
-    long = frequent.select(*key, "support", F.posexplode("items").alias("place", "code")).join(F.broadcast(book.select("code", "item")), "code")
+    long = frequent.select(*key, "support", F.posexplode("items").alias("place", "code")).join(small(book.select("code", "item"), book), "code")
     own = long.groupBy(*key, "support").agg(F.array_sort(F.collect_list(F.struct("place", "item"))).alias("own"))
     between = lambda i: F.when(F.get("enos", i) == F.get("enos", i - 1), ",").otherwise("|") if len(key) > 1 else F.lit("|")
     told = F.transform("own", lambda x, i: F.when(i == 0, x["item"]).otherwise(F.concat(between(i), x["item"])))
     return own.select(F.size("items").alias("k"), F.array_join(told, "").alias("pattern"), "support")
 
 
-def _whole(name: str, pct: int, counter: str):
-    return lambda s, d: _spelled(_mined(s, d, name, pct, _ENDLESS, counter), sets(s, d, name).book)
+def _mined(s: SparkSession, d: str, name: str, pct: int, counter: str, order: str = "together", **options) -> DataFrame:
+    x = sets(s, d, name)
+    return miner_sets.mine_itemsets(x.t, x.tax, SetParams(f"0.{pct:02d}", **options), counter, order).frequent
+
 
+def _all(name: str, pct: int, counter: str = "lists", order: str = "together", **options):
+    return lambda s, d: _spelled(_mined(s, d, name, pct, counter, order, **options), sets(s, d, name).book)
 
-for _n, _k, _pct, _c in (("whole", "part", _P3, "lists"), ("whole_auto", "part", _P3, "auto"), ("whole_direct", "part", _P3, "direct"), ("whole_union", "part", _P3, "lists_union"), ("whole_shared", "part", _P3, "lists_shared"), ("whole_horizontal", "part", _P3, "horizontal"), ("whole_in_process", "part", _P3, "in_process"), ("whole_trie", "trie", 10, "lists"), ("whole_geo", "geo", 5, "lists")):
-    _add(f"sets_{_n}", _whole(_k, _pct, _c))
-for _n in ("cursor", "file_cache", "fpgrowth"):
-    _add(f"{_n}_whole", lambda s, d, n=_n: _spelled(getattr(baselines, n)(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup, _ENDLESS), sets(s, d).book))
+
+_ALL = o.levels("part", _P3, o.all_sets(), o.DEPTH)
+for _n, _c in (("", "lists"), ("_gather", "lists_gather"), ("_plain", "lists_plain"), ("_auto", "auto"), ("_direct", "direct"), ("_horizontal", "horizontal"), ("_in_process", "in_process")):
+    _add(f"sets_all{_n}", _all("part", _P3, _c), _ALL)
+for _n in ("stratified", "estimated"):
+    _add(f"sets_all_{_n}", _all("part", _P3, "lists", _n), _ALL)
+_add("sets_all_pipelined", _all("part", _P3, "cascade", materialise=False), _ALL)
+for _k, _pct in (("trie", 10), ("geo", 5)):
+    _add(f"sets_all_{_k}", _all(_k, _pct), o.levels(_k, _pct, o.all_sets(), o.DEPTH))
+for _n in ("fpgrowth", "cursor", "file_cache"):
+    _add(f"{_n}_check" if _n == "fpgrowth" else f"baseline_{_n}", lambda s, d, n=_n: _spelled(getattr(baselines, n)(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup), sets(s, d).book), _ALL)
 
 
 def _words2(s: SparkSession, d: str) -> DataFrame:
@@ -196,11 +191,10 @@ def _words2(s: SparkSession, d: str) -> DataFrame:
 _add("sets_f2_docs", _words2, o.levels("docs", 30, "select i1 as item1, i2 as item2, support from f2"))
 
 
-def _rules(s: SparkSession, d: str, special: bool = False, upto: int = 3) -> DataFrame:
+def _rules(s: SparkSession, d: str, special: bool = False) -> DataFrame:
     x = sets(s, d)
-    found = _mined(s, d, "part", _P3, upto, "lists")
-    r = rules.generate(found, x.n, 0.5, x.ancestors, special)
-    book = F.broadcast(x.book.select("code", "item"))
+    r = rules.generate(_mined(s, d, "part", _P3, "lists"), x.n, 0.5, x.ancestors, special)
+    book = small(x.book.select("code", "item"), x.book)
     keyed = r.select(F.xxhash64(F.size("antecedent"), "antecedent", "consequent").alias("id"), "*")
     for side in ("antecedent", "consequent"):
         own = keyed.select("id", F.explode(side).alias("code")).join(book, "code").groupBy("id").agg(F.array_join(F.array_sort(F.collect_list("item")), "|").alias(side))
@@ -208,34 +202,27 @@ def _rules(s: SparkSession, d: str, special: bool = False, upto: int = 3) -> Dat
     return keyed.select("antecedent", "consequent", "n_both", *[F.round(c, 6).alias(c) for c in ("support", "confidence", "lift")])
 
 
-_RULE_PARTS = """
-    sides as (
-        select i1 as x, i2 as y, support as n_both from f2 union all select i2, i1, support from f2
-        union all select i1, i2 || '|' || i3, support from f3 union all select i2, i1 || '|' || i3, support from f3
-        union all select i3, i1 || '|' || i2, support from f3 union all select i1 || '|' || i2, i3, support from f3
-        union all select i1 || '|' || i3, i2, support from f3 union all select i2 || '|' || i3, i1, support from f3 {more}),
-    known as (select item as x, support as n from f1 union all select i1 || '|' || i2, support from f2 union all select i1 || '|' || i2 || '|' || i3, support from f3),
-    rated as (
-        select s.x as antecedent, s.y as consequent, n_both, n_both / (select count(distinct tid) from t)::double as support,
-            n_both / a.n::double as confidence, n_both::double * (select count(distinct tid) from t) / a.n / b.n as lift
-        from sides s join known a on a.x = s.x join known b on b.x = s.y),
-    good as (select antecedent, consequent, n_both, round(support, 6) as support, round(confidence, 6) as confidence, round(lift, 6) as lift from rated where confidence >= 0.5)"""
-_MORE = "union all select ancestor, descendant, f1.support from anc join f1 on descendant = item semi join (select item as ancestor from f1) using (ancestor)"
-
-
 def _rule_sql(select: str, more: str = "") -> str:
-    return o.levels("part", _P3, "," + _RULE_PARTS.format(more=more) + " " + select)
+    """All splits of all frequent sets, by the bits of a number for each."""
+    side = lambda bit: f"[x for x, i in s if (m >> (i - 1)) & 1 = {bit}]"
+    return o.levels("part", _P3, f""",
+    known as ({o.listed_sets()}),
+    sides as (select {side(1)} as a, {side(0)} as c, support as n_both from known, unnest(range(1, (1 << len(s)) - 1)) u(m) where len(s) > 1 {more}),
+    rated as (
+        select a, c, n_both, n_both / (select count(distinct tid) from t)::double as support,
+            n_both / x.support::double as confidence, n_both::double * (select count(distinct tid) from t) / x.support / y.support as lift
+        from sides join known x on x.s = a join known y on y.s = c),
+    good as (
+        select array_to_string(a, '|') as antecedent, array_to_string(c, '|') as consequent, n_both, round(support, 6) as support,
+            round(confidence, 6) as confidence, round(lift, 6) as lift from rated where confidence >= 0.5)
+    {select}""", o.DEPTH)
 
 
+_MORE = "union all select [ancestor], [descendant], f1.support from anc join f1 on descendant = item semi join (select item as ancestor from f1) using (ancestor)"
 _add("rules", _rules, _rule_sql("select * from good"))
 _add("rules_specialise", lambda s, d: _rules(s, d, True), _rule_sql("select * from good", _MORE))
-_add("rules_whole", lambda s, d: _rules(s, d, upto=_ENDLESS))
-_add("rules_specialise_whole", lambda s, d: _rules(s, d, True, _ENDLESS))
 _BY = "select len(string_split(antecedent, '|'))::integer as n_antecedent, len(string_split(consequent, '|'))::integer as n_consequent, count(*) as n_rules, max(n_both) as most_both from good group by 1, 2"
 _add("rules_by_level", lambda s, d: _rules(s, d).groupBy(F.size(F.split("antecedent", r"\|")).alias("n_antecedent"), F.size(F.split("consequent", r"\|")).alias("n_consequent")).agg(F.count("*").alias("n_rules"), F.max("n_both").alias("most_both")), _rule_sql(_BY))
-_add("fpgrowth_check", lambda s, d: names(baselines.fpgrowth(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup, 4).withColumn("k", F.size("items")), sets(s, d).book, 4), o.levels("part", _P3, o.all_sets(4)))
-for _n in ("cursor", "file_cache"):
-    _add(f"baseline_{_n}", lambda s, d, n=_n: names(getattr(baselines, n)(sets(s, d).star, sets(s, d).ancestors, _level(s, d, _P3).minsup, 3).withColumn("k", F.size("items")), sets(s, d).book, 4), o.levels("part", _P3, o.all_sets(3)))
 
 # --- sequences -------------------------------------------------------------------------------------
 
@@ -260,7 +247,7 @@ _SEQ_COUNTERS = {
     "chain": lambda x, c, k: seq_counters.chain(c, x.rows, k, x.p),
     "cascade_final": lambda x, c, k: seq_counters.cascade(c, x.rows, k, x.p, "final"),
     "cascade_early": lambda x, c, k: seq_counters.cascade(c, x.rows, k, x.p, "early"),
-    "slists_udf": lambda x, c, k: seq_counters.slists_udf(c, x.lists, k, x.p),
+    "slists_udf": lambda x, c, k: seq_counters.slists_udf(c, x.chunks, k, x.p),
     "slists_native": lambda x, c, k: seq_counters.slists_native(c, x.lists, k, x.p),
     "combos": lambda x, c, k: seq_counters.combos(c, x.rows, k, x.p),
 }
@@ -280,56 +267,45 @@ for _n, _f in _SEQ_COUNTERS.items():
 _add("seq_f2_brand", lambda s, d: _pattern(_seq(s, d, _W9).f2, s, d, _W9, 2), o.seq(*_W9, o.SEQ2))
 _SEQC3 = "select i1 as item1, 1::integer as eno1, i2 as item2, (1 + s1)::integer as eno2, i3 as item3, (1 + s1 + s2)::integer as eno3 from "
 for _m in ("kway", "explode", "none"):
-    _add("seq_c3_noprune" if _m == "none" else f"seq_c3_{_m}", lambda s, d, m=_m: _pattern(seq_candidates.grow(_seq(s, d, _W8).f2, 3, _W8[4], m), s, d, _W8, 3, False), o.seq(*_W8, _SEQC3 + ("joined" if _m == "none" else "c3")))
-
-
-def _mined_seq(w: tuple, upto: int, counter: str = "slists_native"):
-    def run(s, d):
-        x = seqs(s, d, w[0])
-        found = miner_seq.mine_sequences(x.d, SeqParams(f"0.{w[1]:02d}", *w[2:], max_k=upto), counter).frequent
-        return sequences.to_wide(found, upto).transform(lambda df: _decoded(df, x.book, upto))
-    return run
+    _add("seq_c3_noprune" if _m == "none" else f"seq_c3_{_m}", lambda s, d, m=_m: _pattern(seq_candidates.grow(_seq(s, d, _W9).f2, 3, _W9[4], m), s, d, _W9, 3, False), o.seq(*_W9, _SEQC3 + ("joined3" if _m == "none" else "c3")))
 
 
-def _decoded(df: DataFrame, book: DataFrame, k: int) -> DataFrame:
-    columns = df.columns
-    for j in range(1, k + 1):
-        own = F.broadcast(book.select(F.col("code").alias(f"item{j}"), F.col("item").alias("_n")))
-        df = df.join(own, f"item{j}", "left").drop(f"item{j}").withColumnRenamed("_n", f"item{j}").withColumn(f"eno{j}", F.col(f"eno{j}").cast("string"))
-    return df.select(*columns)
+def _frequent_seq(s: SparkSession, d: str, w: tuple, counter: str) -> DataFrame:
+    return miner_seq.mine_sequences(seqs(s, d, w[0]).d, SeqParams(f"0.{w[1]:02d}", *w[2:]), counter).frequent
 
 
-_FREE = ("type", 98, 0, 0, None)
-for _n, _w, _c in (("wide", _W7, "cascade_early"), ("events", _W11, "slists_native"), ("dialogue", _W12, "chain"), ("min_gap", _W10, "slists_native"), ("sliding", _W8, "slists_udf"), ("unconstrained", _FREE, "cascade_early")):
-    _add(f"seq_{_n}", _mined_seq(_w, 3, _c), o.seq(*_w, o.SEQ_WIDE))
-_add("prefixspan_check", lambda s, d: _decoded(sequences.to_wide(baselines.prefix_span(seqs(s, d, "type").d, _seq(s, d, _FREE).p.minsup, 3), 3), seqs(s, d, "type").book, 3), o.seq(*_FREE, o.SEQ_WIDE))
+def _all_seq(w: tuple, counter: str = "slists_udf"):
+    return lambda s, d: _spelled(_frequent_seq(s, d, w, counter), seqs(s, d, w[0]).book)
 
 
-
-def _whole_seq(w: tuple, counter: str):
+def _wide_seq(w: tuple, counter: str, upto: int):
+    """Items and element numbers as columns, padded to ``upto`` items; longer patterns raise an error."""
     def run(s, d):
-        x = seqs(s, d, w[0])
-        return _spelled(miner_seq.mine_sequences(x.d, SeqParams(f"0.{w[1]:02d}", *w[2:], max_k=_ENDLESS), counter).frequent, x.book)
+        found = _frequent_seq(s, d, w, counter)
+        if (longest := found.agg(F.max(F.size("items"))).first()[0] or 0) > upto:
+            raise ValueError(f"patterns of {longest} items don't fit {upto} columns")
+        df, book = sequences.to_wide(found, upto), seqs(s, d, w[0]).book
+        columns = df.columns
+        for j in range(1, upto + 1):
+            own = small(book.select(F.col("code").alias(f"item{j}"), F.col("item").alias("_n")), book)
+            df = df.join(own, f"item{j}", "left").drop(f"item{j}").withColumnRenamed("_n", f"item{j}").withColumn(f"eno{j}", F.col(f"eno{j}").cast("string"))
+        return df.select(*columns)
     return run
 
 
-for _n, _w, _c in (("wide", _W7, "cascade_early"), ("events", _W11, "slists_native"), ("dialogue", _W12, "chain"), ("min_gap", _W10, "slists_native"), ("sliding", _W8, "slists_udf"), ("unconstrained", _FREE, "cascade_early")):
-    _add(f"seq_{_n}_whole", _whole_seq(_w, _c))
-_add("prefixspan_whole", lambda s, d: _spelled(baselines.prefix_span(seqs(s, d, "type").d, _seq(s, d, _FREE).p.minsup, _ENDLESS), seqs(s, d, "type").book))
+# The statements go one size beyond the longest pattern of the tables they are compared on.
+_FREE, _KINDS = ("type", 95, 0, 0, None), ("kinds", 85, 0, 0, 1)
+_add("seq_wide", _wide_seq(_W7, "cascade_early", 4), o.seq(*_W7, o.wide_sequences(4), 4))
+for _n, _w, _c, _upto in (("events", _W11, "slists_udf", 4), ("dialogue", _W12, "chain", 8), ("min_gap", _W10, "slists_udf", 3), ("sliding", _W8, "slists_udf", 5), ("sliding_native", _W8, "slists_native", 5), ("unconstrained", _FREE, "cascade_early", 4), ("taxonomy", _KINDS, "slists_udf", 7)):
+    _add(f"seq_{_n}", _all_seq(_w, _c), o.seq(*_w, o.all_sequences(_upto), _upto))
+_add("prefixspan_check", lambda s, d: _spelled(baselines.prefix_span(seqs(s, d, "type").d, _seq(s, d, _FREE).p.minsup), seqs(s, d, "type").book), o.seq(*_FREE, o.all_sequences(4), 4))
 
 # --- surrounding operators ---------------------------------------------------------------------------
 
 
-def _top(s: SparkSession, d: str) -> DataFrame:
-    rows = _all("part", _P3, 3)(s, d)
-    order = Window.partitionBy("k").orderBy(F.desc("support"), "item1", "item2", "item3")
-    return rows.withColumn("place", F.row_number().over(order)).where("place <= 5").drop("item4")
-
-
-_add("top_patterns_per_k", _top, o.levels("part", _P3, f""", rows_ as ({o.all_sets(3)})
-    select k, item1, item2, item3, support, place::integer as place from (
-        select *, row_number() over (partition by k order by support desc, item1, item2 nulls first, item3 nulls first) as place from rows_) where place <= 5"""))
-_add("top_patterns_per_k_whole", lambda s, d: QUERIES["sets_whole"](s, d).withColumn("place", F.row_number().over(Window.partitionBy("k").orderBy(F.desc("support"), "pattern"))).where("place <= 5"))
+_add("top_patterns_per_k", lambda s, d: QUERIES["sets_all"](s, d).withColumn("place", F.row_number().over(Window.partitionBy("k").orderBy(F.desc("support"), "pattern"))).where("place <= 5"), o.levels("part", _P3, f""", rows_ as ({o.all_sets()})
+    select k, pattern, support, place::integer as place from (
+        select *, row_number() over (partition by k order by support desc, pattern) as place from rows_) where place <= 5""", o.DEPTH))
 for _m in ("rollup", "cube"):
     def _by_level(s, d, m=_m):
         f2 = _named(_level(s, d, _P2).f2, s, d, 2).select(F.substring("item1", 1, 1).alias("l1"), F.substring("item2", 1, 1).alias("l2"), "support")

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relmine.operators import sequences, taxonomy
+
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -83,3 +85,10 @@ def event_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def dialogue_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read(spark, sf_dir, "conversations").select(F.col("conv_id").alias("sid"), F.col("turn").alias("time"), F.col("role").alias("item")).distinct()
+
+
+def kind_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations, extended by a taxonomy of kinds (even and odd word lengths) over roles."""
+    own = dialogue_sequences(spark, sf_dir)
+    tax = own.select(_named("K:", F.length("item") % 2).alias("parent"), F.col("item").alias("child")).distinct()
+    return sequences.extend(own, taxonomy.close(tax))

@@ -63,13 +63,50 @@ def brute(rows, edges, minsup, prune=True):
     return found
 
 
-@pytest.mark.parametrize("counter", ["lists", "lists_union", "lists_array", "lists_shared", "horizontal", "in_process", "direct", "auto", "chain", "cascade", "combos", "combos_partial", "combos_pruned", "two_groupings", "three_way"])
+@pytest.mark.parametrize("counter", ["lists", "lists_gather", "lists_array", "lists_bitmap", "lists_plain", "horizontal", "in_process", "direct", "auto", "chain", "cascade", "combos", "combos_partial", "combos_pruned", "two_groupings", "three_way"])
 def test_every_counter_finds_what_enumeration_finds(spark, counter):
     rows = data(3)
     r = miner_sets.mine_itemsets(spark.createDataFrame(rows, "tid long, item int"), tax(spark, EDGES), SetParams(18), counter)
     assert {tuple(x["items"]): x["support"] for x in r.frequent.collect()} == brute(rows, EDGES, 18)
 
 
+@pytest.mark.parametrize("order", ["stratified", "estimated"])
+def test_candidates_counted_in_turns(spark, order):
+    rows = data(3)
+    r = miner_sets.mine_itemsets(spark.createDataFrame(rows, "tid long, item int"), tax(spark, EDGES), SetParams(18), "cascade", order)
+    assert {tuple(x["items"]): x["support"] for x in r.frequent.collect()} == brute(rows, EDGES, 18)
+
+
+@pytest.mark.parametrize("square", [0, 1 << 11])
+def test_pairs_of_lists_in_both_ways(spark, monkeypatch, square):
+    monkeypatch.setattr(tidlists, "SQUARE", square)
+    rows = data(8)
+    t = spark.createDataFrame(rows, "tid long, item int")
+    got = {tuple(x["items"]): x["support"] for x in tidlists.pairs(tidlists.build(t, None, form="mixed"), baskets.singles(t)).collect()}
+    assert got == {k: n for k, n in brute(rows, [], 0).items() if len(k) == 2}
+
+
+def test_giant_transactions_are_paired_by_parts(spark):
+    rows = data(4)
+    t = spark.createDataFrame(rows, "tid long, item int")
+    got = {tuple(x["items"]): x["support"] for x in set_counters.pass2_direct(t, baskets.singles(t), giant=3).collect()}
+    assert got == {k: n for k, n in brute(rows, [], 0).items() if len(k) == 2}
+
+
+def test_a_recursive_statement_that_was_cut_off_says_so(spark):
+    deep = tax(spark, [(i, i + 1) for i in range(8)])
+    with pytest.raises(RecursionError):
+        taxonomy.close(deep, "cte", 5)
+    assert taxonomy.close(deep, "cte", 12).count() == taxonomy.close(deep, "loop").count() == 36
+
+
+def test_lists_are_counted_where_they_are(spark):
+    t = spark.createDataFrame(data(1), "tid long, item int")
+    c = spark.createDataFrame([([1, 2],), ([2, 3],)], "items array<int>")
+    plan = tidlists.count(c, tidlists.build(t, None).checkpoint(), 2)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(items") == 1 and "Join" not in plan and plan.count("Exchange") == 1
+
+
 def test_growth_methods_and_unpruned(spark):
     rows = data(5)
     t = spark.createDataFrame(rows, "tid long, item int")
@@ -102,8 +139,8 @@ def test_bitmaps_count_over_bucket_ends(spark):
 
 def test_interior_items_in_transactions_keep_their_own_list(spark):
     t, anc = spark.createDataFrame([(1, 10), (2, 1)], "tid long, item int"), taxonomy.close(tax(spark, [(10, 1)]))
-    for form in ("bitmap", "array"):
-        got = {r.item: r.support for r in tidlists.supports(tidlists.build(t, anc, None, "union", form), form).collect()}
+    for form in ("bitmap", "array", "mixed"):
+        got = {r.item: r.support for r in tidlists.supports(tidlists.build(t, anc, None, "union", form)).collect()}
         assert got == {10: 2, 1: 1}
 
 
