@@ -182,7 +182,7 @@ def test_entities_are_found_whatever_else_the_text_holds(entity):
 
 
 def test_surrogates_stay_apart(spark):
-    names = [f"{a} {b}" for a in pii.GIVEN["f", "latin"][:12] for b in pii.FAMILY["latin"][:12]]
+    names = [f"{a} {b}" for a in pii.GIVEN["f", "latin"][:12] for b in "Smith Jones Taylor Brown Wilson Evans Walker Wright Hughes Green Carter Foster".split()]
     rows = [(i, f"Mrs. {n} came.") for i, n in enumerate(names)] + [(900, None), (901, ""), (902, "nothing here")]
     out = {x.doc_id: x.text for x in pii.pseudonymise(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     made = [out[i][5:-6] for i in range(len(names))]
