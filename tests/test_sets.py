@@ -100,6 +100,17 @@ def test_a_recursive_statement_that_was_cut_off_says_so(spark):
     assert taxonomy.close(deep, "cte", 12).count() == taxonomy.close(deep, "loop").count() == 36
 
 
+def test_a_recursive_statement_has_no_bound_on_rows(spark):
+    edges, key = tax(spark, [(i, i + 1) for i in range(30)]), "spark.sql.cteRecursionRowLimit"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "100")
+    try:
+        assert taxonomy.close(edges, "cte").count() == 465
+        assert spark.conf.get(key) == "100"
+    finally:
+        spark.conf.set(key, before)
+
+
 def test_lists_are_counted_where_they_are(spark):
     t = spark.createDataFrame(data(1), "tid long, item int")
     c = spark.createDataFrame([([1, 2],), ([2, 3],)], "items array<int>")
