@@ -1,3 +1,4 @@
+import re
 from itertools import combinations
 
 import numpy as np
@@ -5,8 +6,9 @@ import pytest
 
 from relmine.functions import encode
 from relmine.functions.params import SetParams, above, absolute
+from relmine.functions.session import cut
 from relmine.operators import baskets, rules, set_candidates, set_counters, taxonomy, tidlists
-from relmine.plans import miner_sets, planner
+from relmine.plans import baselines, miner_sets, planner
 
 
 def tax(spark, edges):
@@ -63,6 +65,16 @@ def brute(rows, edges, minsup, prune=True):
     return found
 
 
+def brute_sized(rows, k):
+    by, found = {}, {}
+    for t, x in rows:
+        by.setdefault(t, set()).add(x)
+    for own in by.values():
+        for c in combinations(sorted(own), k):
+            found[c] = found.get(c, 0) + 1
+    return found
+
+
 @pytest.mark.parametrize("counter", ["lists", "lists_gather", "lists_array", "lists_bitmap", "lists_plain", "horizontal", "in_process", "direct", "auto", "chain", "cascade", "combos", "combos_partial", "combos_pruned", "two_groupings", "three_way"])
 def test_every_counter_finds_what_enumeration_finds(spark, counter):
     rows = data(3)
@@ -177,6 +189,38 @@ def test_native_counters_stay_in_the_jvm(spark):
         assert "Python" not in plan and "CartesianProduct" not in plan
 
 
+@pytest.mark.parametrize("counter", ["chain", "cascade", "three_way", "two_groupings"])
+def test_occurrences_stay_with_their_transaction(spark, counter):
+    t, sets = spark.createDataFrame(data(1), "tid long, item int"), list(combinations(range(1, 6), 3))
+    c = cut(spark.createDataFrame([(list(x),) for x in sets], "items array<int>"))
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        found = getattr(set_counters, counter)(c, cut(t), 3)
+        plan = found._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+    keys = [re.sub(r"#\w+", "", x).split(", ")[:-1] for x in re.findall(r"Exchange hashpartitioning\(([^)]*)\)", plan)]
+    assert not [x for x in keys if "tid" in x and x not in (["tid"], ["tid", "word"])]
+    assert {tuple(x["items"]): x["support"] for x in found.collect()} == {k: n for k, n in brute(data(1), [], 0).items() if len(k) == 3}
+
+
+def test_more_candidates_than_a_word_has_bits(spark):
+    rows = sorted({(t, int(x)) for t in range(40) for x in np.random.default_rng(t).choice(np.arange(1, 14), 8)})
+    c = cut(spark.createDataFrame([(list(x),) for x in combinations(range(1, 14), 3)], "items array<int>"))
+    got = {tuple(x["items"]): x["support"] for x in set_counters.two_groupings(c, spark.createDataFrame(rows, "tid long, item int"), 3).collect()}
+    assert got == brute_sized(rows, 3)
+
+
+@pytest.mark.parametrize("baseline", ["cursor", "file_cache"])
+def test_baselines_take_any_number_of_rows(spark, baseline):
+    n = 5_000_100
+    star = spark.range(n).selectExpr("id as tid", "cast(1 + id % 2 as int) as item").union(spark.range(6).selectExpr("id as tid", "cast(3 as int)"))
+    anc = spark.createDataFrame([(3, 1)], "ancestor int, descendant int")
+    got = {tuple(x["items"]): x["support"] for x in getattr(baselines, baseline)(star, anc, 2).collect()}
+    assert got == {(1,): n // 2, (2,): n // 2, (3,): 6, (2, 3): 3}
+
+
 def test_dictionary_codes_are_dense_and_ordered(spark):
     items = spark.createDataFrame([(x,) for x in ("b", "a", "é", "c", "a", None)], "item string")
     book = sorted((r.code, r.item) for r in encode.fit(items).collect())
