@@ -1,3 +1,4 @@
+import re
 from itertools import product
 
 import numpy as np
@@ -5,7 +6,8 @@ import pytest
 
 from relmine.functions import containment as c
 from relmine.functions.params import SeqParams
-from relmine.operators import seq_candidates, sequences
+from relmine.functions.session import cut
+from relmine.operators import seq_candidates, seq_counters, sequences
 from relmine.plans import miner_seq
 
 CASES = [(0, 0, None), (0, 0, 4), (2, 0, 5), (2, 1, 6), (3, 2, None)]
@@ -45,6 +47,32 @@ def test_every_counter_finds_what_enumeration_finds(spark, counter):
         assert {(tuple(x["items"]), tuple(x["enos"])): x["support"] for x in r.frequent.collect()} == brute(rows, p, 3)
 
 
+@pytest.mark.parametrize("counter", ["chain", "cascade_early", "cascade_final"])
+def test_only_rows_are_shuffled(spark, monkeypatch, counter):
+    plans, whole = [], seq_counters.cut_where_it_is
+
+    def planned(df):
+        plans.append(df)
+        return whole(df)
+
+    monkeypatch.setattr(seq_counters, "cut_where_it_is", planned)
+    d, p = cut(spark.createDataFrame(data(2), "sid long, time long, item int")), SeqParams(0, 2, 0, 5)
+    c = cut(spark.createDataFrame([([1, 2, 3], [1, 1, 2]), ([1, 2, 1], [1, 2, 3]), ([2, 2, 3], [1, 2, 2])], "items array<int>, enos array<int>"))
+    settings = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.requireAllClusterKeysForCoPartition": "false"}
+    before = {k: spark.conf.get(k) for k in settings}
+    try:
+        for k, v in settings.items():
+            spark.conf.set(k, v)
+        found = {(tuple(x["items"]), tuple(x["enos"])): x["support"] for x in miner_seq.COUNTERS[counter](c, d, 3, p).collect()}
+        plan = plans[0]._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    keys = [re.sub(r"#\w+", "", x).split(", ")[:-1] for x in re.findall(r"Exchange hashpartitioning\(([^)]*)\)", plan)]
+    assert ["sid"] in keys and not [x for x in keys if "sid" in x and x != ["sid"]] and "Join" in plan and "SortMergeJoin" not in plan
+    assert found == {x: n for x, n in brute(data(2), p, 3).items() if x in {((1, 2, 3), (1, 1, 2)), ((1, 2, 1), (1, 2, 3)), ((2, 2, 3), (1, 2, 2))}}
+
+
 @pytest.mark.parametrize("prune", ["kway", "explode", "none"])
 def test_prunes_lose_nothing(spark, prune):
     for high in (None, 4):
