@@ -191,7 +191,8 @@ def patterns(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Dat
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int = MOST) -> Model:
-    """Label model from all texts, scorer from at most ``most``."""
+    """Label model from all texts, scorer from at most ``most``.  The scorer is fitted in one task: the driver sees the
+    patterns and the fitted weights, and no rows of the sample."""
     found = sorted((bytes(r.pattern), r.n) for r in patterns(docs, id_col, text).collect())  # at most 2**11 rows
     seen = np.array([np.frombuffer(k, np.int8) for k, _ in found], np.int8).reshape(len(found), len(HEURISTICS))
     label = estimate(seen, np.array([n for _, n in found], float))
@@ -206,13 +207,24 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text: str = "text", most: int =
                 yield pa.RecordBatch.from_arrays([b["id"].slice(s.start, len(x)), pa.array([r.tobytes() for r in x], pa.binary()), pa.array([r.tobytes() for r in v], pa.binary())], ["id", "x", "v"])
 
     drawn = marked.join(F.broadcast(sample), ["id", "mark"]).dropDuplicates(["id", "mark"])  # at most ``most`` rows
-    got = drawn.select("id", "text").mapInArrow(rows, "id long, x binary, v binary").collect()
-    got.sort(key=lambda r: (r.id, bytes(r.x)))
-    if not got:
+
+    def fitted(batches):
+        got = [r for b in batches for r in zip(*(c.to_pylist() for c in b.columns), strict=True)]
+        if got:
+            got.sort()
+            x = np.empty((len(got), DIMENSIONS), np.float32)
+            for i, r in enumerate(got):
+                x[i] = np.frombuffer(r[1], np.float16)
+            w, bias = fit_linear(x, label.posterior(np.array([np.frombuffer(r[2], np.int8) for r in got])))
+            yield pa.RecordBatch.from_arrays([pa.array([w.tobytes()], pa.binary()), pa.array([bias])], ["weight", "bias"])
+            del got, x
+            vec.give_back()
+
+    sampled = drawn.select("id", "text").mapInArrow(rows, "id long, x binary, v binary")
+    told = sampled.repartition(1).mapInArrow(fitted, "weight binary, bias double").first()
+    if told is None:
         return Model(label, np.zeros(DIMENSIONS, np.float32), 0.0)
-    x = np.array([np.frombuffer(r.x, np.float16) for r in got]).astype(np.float32)
-    p = label.posterior(np.array([np.frombuffer(r.v, np.int8) for r in got]))
-    return Model(label, *fit_linear(x, p))
+    return Model(label, np.frombuffer(told.weight, np.float32), told.bias)
 
 
 def score(docs: DataFrame, model: Model, text: str = "text", threshold: float = 0.4) -> DataFrame:
